@@ -30,8 +30,8 @@ from pyspark.sql import functions as F
 from .common import settle
 
 #: Vectors that place the centroids; part size at which splitting stops; most centroids.
-SAMPLE, PART, CENTROIDS = 20_000, 100, 4_096
-REPLICAS, BORDER_RATIO, PROBES, PROBE_RATIO, CHUNK = 4, 1.15, 48, 1.6, 4_096
+SAMPLE, PART, CENTROIDS = 50_000, 250, 4_096
+REPLICAS, BORDER_RATIO, PROBES, PROBE_RATIO, CHUNK = 4, 1.2, 128, 2.0, 4_096
 
 
 def unit(x: np.ndarray) -> np.ndarray:
