@@ -105,9 +105,9 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Lexicon:
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     # a copy's and a near copy's least word triple is the same, and one of them is enough
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("toxic", folded("text").alias("folded"))
-    words = F.split(F.trim("folded"), " ")
-    triples = F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(words) - 2)), lambda k: F.xxhash64(F.slice(words, k, 3)))
-    one = rows.withColumn("_k", F.array_min(triples)).groupBy("toxic", "_k").agg(F.min("folded").alias("folded")).select("toxic", "folded")
+    triples = F.regexp_extract_all("folded", F.lit("(?= ([^ ]+ [^ ]+ [^ ]+) ) "), F.lit(1))
+    hashes = F.transform(triples, lambda x: F.xxhash64(x))
+    one = rows.withColumn("_k", F.coalesce(F.array_min(hashes), F.xxhash64("folded"))).groupBy("toxic", "_k").agg(F.min("folded").alias("folded")).select("toxic", "folded")
     one = one.persist()
     try:
         totals = {r["toxic"]: r["n"] for r in one.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
