@@ -88,7 +88,7 @@ def script_arrays(texts: list, scripts: list, repair: BatchRepair) -> pa.Array:
             after = None if o == DELETE else before if o == KEEP else repair.emit[s]
             ops.append(OPS[o])
             pos.append(r)
-            sym.append(None if o == DELETE else repair.emit[s])
+            sym.append(None if o == DELETE else before if o == KEEP else repair.emit[s])
             old.append(before)
             new.append(after)
         ends.append(len(ops))

@@ -22,6 +22,11 @@ class Field:
     values: tuple[str, ...] | None = None
 
 
+def _entry(letter: str):
+    """The step of a script that gives a letter; letters of a record don't repeat."""
+    return F.get(F.filter("script", lambda e: e["sym"] == letter), F.lit(0))
+
+
 def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame | None = None, method: str = "combined") -> DataFrame:
     """Repair the columns named by fields: each holds a token's text, null if it was lost.
 
@@ -40,8 +45,7 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
         rules = fp_rules(shaped.filter(F.col("_s") == "".join(f.letter for f in fields)).select(F.col("_items").alias("items")))
     out = mend_structure(shaped, "_s", pattern)
     for f in fields:
-        entry = F.filter("script", lambda e, f=f: (e["sym"] == f.letter))[0]
-        out = out.withColumn(f"op_{f.name}", entry["op"])
+        out = out.withColumn(f"op_{f.name}", _entry(f.letter)["op"])
     for f in fields:
         if not f.values:
             out = out.withColumn(f"fixed_{f.name}", F.col(f.name))

@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.automaton import Automaton
+from ..functions.automaton import INFINITE, Automaton
 
 M = 2147483647
 
@@ -48,6 +48,8 @@ def sample_language(df: DataFrame, key: str, automaton: Automaton, mean_length:
     """Rows of df with a word of the pattern, of about the wanted length: a walk that heads for an end when it is long enough."""
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
 
+    turns = [[q for q in automaton.succs[p] if automaton.gap[q][p] < INFINITE] for p in range(automaton.states)]
+
     def word(ident: int) -> str:
         state, letters = 0, []
         target = mean_length // 2 + draw_int(ident, 0, seed) % (mean_length + 1)
@@ -58,6 +60,8 @@ def sample_language(df: DataFrame, key: str, automaton: Automaton, mean_length:
                 return "".join(letters)
             if n >= target:
                 ways = [min(ways, key=lambda q: (automaton.exit[q], q))]
+            elif n * automaton.states < target * state:  # too far on in the pattern: another turn of a closure, if there is one
+                ways = turns[state] or ways
             state = ways[draw_int(ident, n + 1, seed + 1) // 7 % len(ways)]
             own = sorted(automaton.symbols[state].accepts)
             letters.append(own[draw_int(ident, n + 1, seed + 2) // 7 % len(own)])
