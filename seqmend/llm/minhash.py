@@ -55,7 +55,7 @@ def shingle_sets(texts: pa.Array, width: int = SHINGLE) -> list[np.ndarray]:
     starts = np.searchsorted(owner, np.arange(len(texts) + 1))
     hashes = np.zeros(max(0, len(words) - width + 1), np.uint64)
     for k in range(width):
-        hashes += words[k : len(words) - width + 1 + k] * odd[k]
+        hashes += words[k : k + len(hashes)] * odd[k]
     hashes = mixed(hashes)
     out = []
     for a, b in zip(starts[:-1], starts[1:]):
