@@ -87,7 +87,7 @@ for _name in ("role_string", "props", "session", "catalogue"):
 
 def _repair_facts(rows: DataFrame, name: str, **options) -> DataFrame:
     a = R.automaton(name)
-    out = mend_structure(rows, "s_e", a, script=False, **options)
+    out = mend_structure(rows, "s_e", a, script=False, partitions=rows.sparkSession.sparkContext.defaultParallelism, **options)
     return out.select("id", "cost", F.levenshtein("s_e", "repaired").alias("edits"), conforms("repaired", a).alias("conforms"))
 
 

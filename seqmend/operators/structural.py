@@ -98,16 +98,20 @@ def script_arrays(texts: list, scripts: list, repair: BatchRepair) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array([None if n else e for e, n in zip(ends, nulls + [False])], pa.int32()), structs)
 
 
-def mend_structure(df: DataFrame, col: str, automaton: Automaton, algorithm: str = "exact", max_cost: int | None = None, script: bool = True, dedup: bool = False) -> DataFrame:
+def mend_structure(df: DataFrame, col: str, automaton: Automaton, algorithm: str = "exact", max_cost: int | None = None, script: bool = True, dedup: bool = False, partitions: int | None = None) -> DataFrame:
     """df with repaired, cost, status and, if wanted, script.
 
     status: conform, repaired, unrepairable (no word, or none within max_cost), null_input.
+    ``partitions`` deals the strings anew by their hash before the kernel: a few megabytes of
+    strings are much work, and adaptive execution would join them into one task.
     """
     pruned = _check(algorithm)
     if dedup:
-        each = mend_structure(df.select(col).filter(F.col(col).isNotNull()).distinct(), col, automaton, algorithm, max_cost, script)
+        each = mend_structure(df.select(col).filter(F.col(col).isNotNull()).distinct(), col, automaton, algorithm, max_cost, script, partitions=partitions)
         joined = df.join(each, col, "left")
         return joined.withColumn("status", F.coalesce("status", F.lit("null_input"))).select(*df.columns, *[c for c in each.columns if c != col])
+    if partitions:
+        df = df.repartition(partitions, F.xxhash64(col, *[c for c in df.columns if c != col and dict(df.dtypes)[c] in ("bigint", "int")]))
     source = df.withColumn("_ok", conforms(col, automaton))
     extra = "repaired string, cost int, status string" + (f", script {SCRIPT}" if script else "")
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)

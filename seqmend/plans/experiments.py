@@ -39,10 +39,12 @@ class Setting:
 
 
 def truth(spark: SparkSession, d: str, s: Setting) -> DataFrame:
-    """m rows (id, s_o) of a carrier."""
+    """m rows (id, s_o) of a carrier, dealt over all cores: a limit leaves one partition, and the kernel is all the work."""
+    cores = spark.sparkContext.defaultParallelism
     if s.carrier.startswith("synthetic_"):
-        return sample_language(take_m(records.synthetic_ids(spark, d), "id", s.m), "id", records.automaton(s.carrier), s.mean_length)
-    return take_m(REAL[s.carrier][0](spark, d), "id", s.m)
+        ids = take_m(records.synthetic_ids(spark, d), "id", s.m).repartition(cores, "id")
+        return sample_language(ids, "id", records.automaton(s.carrier), s.mean_length)
+    return take_m(REAL[s.carrier][0](spark, d), "id", s.m).repartition(cores, "id")
 
 
 def damaged(spark: SparkSession, d: str, s: Setting) -> DataFrame:
