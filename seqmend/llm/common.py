@@ -5,11 +5,12 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -61,6 +62,16 @@ def sweep() -> None:
 atexit.register(sweep)
 
 
+def shipped(spark: SparkSession, value) -> Callable:
+    """Broadcast value, its classes by value too, and return a function that loads it on an executor.
+
+    A plain broadcast pickles the package's classes by name, which needs an installed
+    copy on every executor. Call the function once a task.
+    """
+    sent = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+    return lambda: cloudpickle.loads(sent.value)
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
 

@@ -27,7 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import settle, shipped
 
 #: Vectors that place the centroids; part size at which splitting stops; most centroids.
 SAMPLE, PART, CENTROIDS = 50_000, 250, 4_096
@@ -143,24 +143,25 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGr
     schema = "query_id long, rank int, vec_id long, score double"
     if graph is None:
         return vectors.sparkSession.createDataFrame([], schema)
-    spark, dimension = vectors.sparkSession, graph.centres.shape[1]
-    shared = spark.sparkContext.broadcast(graph)
+    dimension, shared = graph.centres.shape[1], shipped(vectors.sparkSession, graph)
 
     def posted(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        own = shared()
         for frame in frames:
             for at in range(0, len(frame), 512):
                 some = frame.iloc[at : at + 512]
                 points = unit(np.array(some["embedding"].tolist(), np.float64))
-                lists = shared.value.border_lists(points, replicas, border)
+                lists = own.border_lists(points, replicas, border)
                 rows = np.repeat(np.arange(len(some)), [len(x) for x in lists])
                 yield some.iloc[rows].assign(cell=[c for x in lists for c in x])
 
     def probing(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        own = shared()
         for frame in frames:
             for at in range(0, len(frame), 512):
                 some = frame.iloc[at : at + 512]
                 points = unit(np.array(some["embedding"].tolist(), np.float64))
-                found, gap = shared.value.search(points, probes, beam=2 * probes)
+                found, gap = own.search(points, probes, beam=2 * probes)
                 near = gap <= ratio * gap[:, :1] + 1e-12
                 rows, place = np.nonzero(near)
                 yield some.iloc[rows].assign(cell=found[rows, place])

@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import documents, shipped
 
 THRESHOLD, SAMPLE, CANDIDATES, ENTRIES = 0.3, 20_000, 200_000, 2_000
 PREFIXES = range(4, 9)
@@ -155,11 +155,10 @@ def weights_of(toxic: dict[str, int], clean: dict[str, int], positive: int, nega
 
 def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     """docs' doc_id with score, mass and words."""
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(lexicon)
+    shared = shipped(docs.sparkSession, lexicon)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = shared.value
+        own = shared()
         automaton = own.automaton()
         for frame in frames:
             mass = np.array([own.mass(automaton, x) for x in frame["folded"]])
@@ -173,11 +172,11 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
 
 def keep_clean(docs: DataFrame, lexicon: Lexicon, threshold: float = THRESHOLD) -> DataFrame:
     """docs, all columns, without the rows that score the threshold or more."""
-    shared = docs.sparkSession.sparkContext.broadcast(lexicon)
+    shared = shipped(docs.sparkSession, lexicon)
 
     @F.pandas_udf("double")
     def points(texts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        own = shared.value
+        own = shared()
         automaton = own.automaton()
         for some in texts:
             yield pd.Series([own.score(own.mass(automaton, x), x.count(" ") - 1) for x in some], dtype="float64")
