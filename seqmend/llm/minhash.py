@@ -18,8 +18,9 @@ pair at the threshold shares none with a probability of about 1e-7 or less.
 
 Nulls and edges: a null or blank text has the empty set and is linked with nothing; a
 text of one to four words has one shingle, all of it. Rows with the same doc_id and the
-same words are one node. A null doc_id takes part in links, but never names a component
-unless it has no other name. Other columns are ignored. An empty table gives an empty
+same words are one node. A row with a null doc_id belongs to the component of the rows
+whose set equals its own; if no such row has an id, it is linked with nothing and its
+component_id is null. Other columns are ignored. An empty table gives an empty
 result.
 """
 
