@@ -16,7 +16,7 @@ from .plans import experiments as X
 from .plans import measures
 from .plans.mend import Field, mend_fields
 from .sources import records as R
-from .sources.damage import corrupt, length_group
+from .sources.damage import corrupt, corrupt_values, length_group
 
 DIGITS_AND_LETTERS = "0123456789abcdefghijklmnopqrstuvwxyz"
 SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
@@ -355,6 +355,20 @@ def mend_geo(s, d):
     return mend_fields(_lost(s, d), "id", fields, rules.fp_rules(clean, min_support=0.0001)).select("id", F.col("fixed_region").alias("region"), "cost")
 
 
+BAD_VALUES = O.corrupted_values(O.GEO, "region", 0.3)
+
+
+@query("corrupt_values_region", f"SELECT id, region, value_e FROM ({BAD_VALUES})")
+def corrupt_values_region(s, d):
+    return corrupt_values(_geo(s, d), "id", "region", 0.3).select("id", "region", "value_e")
+
+
+@query("nearest_corrupt_value", f"SELECT id, CAST(min(levenshtein(value_e, r_name)) AS INTEGER) AS distance, arg_min(r_name, (levenshtein(value_e, r_name), r_name)) AS value FROM ({BAD_VALUES}) CROSS JOIN region GROUP BY id")
+def nearest_corrupt_value(s, d):
+    near = values.nearest_value("value_e", list(_region_values(s, d)))
+    return corrupt_values(_geo(s, d), "id", "region", 0.3).select("id", near.alias("n")).select("id", F.col("n.d").alias("distance"), F.col("n.v").alias("value"))
+
+
 @query("value_ablation")
 def value_ablation(s, d):
     """Share of damaged or lost regions restored by each way of choosing values."""

@@ -32,6 +32,12 @@ def corrupted(source: str, mu: float, types: str, alphabet: str, seed: int = 1)
     return f"SELECT id, s_o, array_to_string(list_transform(range(0, length(s_o) + 1), lambda p: CASE WHEN ({draw('id', 'p', seed)}) % 10000 < {int(round(mu * 10000))} THEN {changed} ELSE {own} END), '') AS s_e FROM ({source})"
 
 
+def corrupted_values(source: str, col: str, mu: float, unknown: str = "?#", seed: int = 11) -> str:
+    """source gives id and col; adds value_e."""
+    place = f"({draw('id', '1', seed + 1)}) % greatest(length({col}), 1)"
+    return f"SELECT *, CASE WHEN ({draw('id', '0', seed)}) % 10000 < {int(round(mu * 10000))} THEN substr({col}, 1, {place}) || {quoted(unknown)} || substr({col}, {place} + 2) ELSE {col} END AS value_e FROM ({source})"
+
+
 def distances(source: str, a: Automaton, col: str = "s_e") -> str:
     """source gives id and col; (id, cost) by one recursive column per state."""
     q = a.states

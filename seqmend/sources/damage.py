@@ -44,6 +44,15 @@ def corrupt(df: DataFrame, key: str, col: str, mu: float, types: str = "LRD", al
     return df.withColumn(out, F.when(text.isNotNull(), F.array_join(F.transform(F.sequence(F.lit(0), F.length(text)), at), "")))
 
 
+def corrupt_values(df: DataFrame, key: str, col: str, mu: float, unknown: str = "?#", seed: int = 11, out: str = "value_e") -> DataFrame:
+    """Add ``out``: with probability mu one place of col's text gives way to ``unknown``, so that no closed set holds it."""
+    k, text = F.col(key), F.col(col)
+    place = (draw(k, F.lit(1), seed + 1) % F.greatest(F.length(text), F.lit(1))).cast("int")
+    hit = draw(k, F.lit(0), seed) % 10000 < int(round(mu * 10000))
+    damaged = F.concat(F.substring(text, F.lit(1), place), F.lit(unknown), F.substring(text, place + 2, F.length(text)))
+    return df.withColumn(out, F.when(hit, damaged).otherwise(text))
+
+
 def sample_language(df: DataFrame, key: str, automaton: Automaton, mean_length: int = 45, seed: int = 7, out: str = "s_o") -> DataFrame:
     """Rows of df with a word of the pattern, of about the wanted length: a walk that heads for an end when it is long enough."""
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)

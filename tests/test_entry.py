@@ -5,7 +5,7 @@ import __spark_entry__ as entry_file
 from seqmend import catalogue
 from seqmend.plans import experiments as X
 
-NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance"]
+NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance"]
 
 
 @pytest.fixture(scope="module")
