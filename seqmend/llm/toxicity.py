@@ -20,6 +20,7 @@ are scored each. An empty table gives an empty result. Other columns are ignored
 from __future__ import annotations
 
 import math
+from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -83,10 +84,11 @@ class Lexicon:
         for end, (length, weight) in automaton.iter(text):
             start = end - length + 1
             if weight is None:
-                spared.append((start, end))
+                spared.append((start, end - 1))
             elif weight > best.get(start, 0.0):
                 best[start] = weight
-        return sum(w for at, w in best.items() if not any(a <= at < b - 1 for a, b in spared))
+        starts, ends = _joined(spared)
+        return sum(w for at, w in best.items() if not (k := bisect_right(starts, at)) or at >= ends[k - 1])
 
     def score(self, mass: float, words: int) -> float:
         if mass <= 0:
@@ -94,6 +96,19 @@ class Lexicon:
         return 1.0 - math.exp(-self.bias * mass / (1.0 + math.log1p(words / 1000.0)))
 
 
+def _joined(spans: list[tuple[int, int]]) -> tuple[list[int], list[int]]:
+    """Starts and ends of the disjoint spans that cover the same places, in order."""
+    starts: list[int] = []
+    ends: list[int] = []
+    for a, b in sorted(spans):
+        if ends and a <= ends[-1]:
+            ends[-1] = max(ends[-1], b)
+        else:
+            starts.append(a)
+            ends.append(b)
+    return starts, ends
+
+
 def _features(text: str) -> set[str]:
     words = set(text.split())
     return {f" {w} " for w in words} | {f" {w[:k]}" for w in words for k in PREFIXES if len(w) > k}

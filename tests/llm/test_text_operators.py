@@ -213,3 +213,13 @@ def test_exceptions_and_overlaps():
     a = lexicon.automaton()
     assert lexicon.mass(a, " trash ") == 1.0 and lexicon.mass(a, " the trash can is full ") == 0.0 and lexicon.mass(a, " idiot trash idiot ") == 5.0
     assert lexicon.score(2.0, 50) > lexicon.score(2.0, 5_000) > 0
+
+
+def test_exception_spans_cost_no_pass_each():
+    """Phrases that overlap, and texts of very many of them."""
+    lexicon = toxicity.Lexicon({" clown ": 1.0, " fish ": 2.0}, ("circus clown", "clown fish", "the circus clown fish"))
+    automaton = lexicon.automaton()
+    assert lexicon.mass(automaton, " circus clown fish ") == 0.0
+    assert lexicon.mass(automaton, " the circus clown fish clown fish fish clown ") == 3.0
+    many = " circus clown clown" * 100_000 + " "
+    assert lexicon.mass(automaton, many) == 100_000.0
