@@ -5,12 +5,15 @@ bounded sample, split again and again until no part is large, so that lists are
 They are searched through a neighbour graph that every executor holds. A vector near a
 border is put into several lists: those whose centroid is hardly farther than the
 nearest one and not in the same direction as one already taken. A query looks into the lists whose
-centroid is at most a given ratio farther than its nearest one.
+centroid is at most a given ratio farther than its nearest one, and goes on to the next nearest
+ones until the lists taken hold k + 1 different ids: it finds fewer than k rows only where there
+are no more candidates.
 
 Equal vectors are one entry with the k + 1 smallest ids: no query needs more of them,
 whatever their number. Equal queries are searched once. Lists larger than ``CHUNK`` are
 searched in parts by different tasks. All rows are indexed; the sample only places the
-centroids. With one list, or ``probes`` as large as their number, the search is exact.
+centroids. With one list, or ``probes`` as large as their number and no bound on the ratio,
+the search is exact.
 
 Vectors that are null, zero or empty, or hold null or non-finite components, and vectors
 of another dimension than the sample's commonest take no part, as query or as candidate.
@@ -110,6 +113,22 @@ class CentroidGraph:
             out.append(taken)
         return out
 
+    def filled(self, points: np.ndarray, found: np.ndarray, near: np.ndarray, held: dict[int, list[int]], least: int) -> list[list[int]]:
+        """Lists of each point: those that are near, then the next nearest ones until all hold ``least`` different ids."""
+        out = []
+        for point, ids, wanted in zip(points, found, near):
+            taken = ids[wanted].tolist()
+            seen = set().union(*(held.get(c, ()) for c in taken))
+            if len(seen) < least:
+                for c in np.argsort(((self.centres - point) ** 2).sum(axis=1), kind="stable").tolist():
+                    if c in held and c not in taken:
+                        taken.append(c)
+                        seen.update(held[c])
+                        if len(seen) >= least:
+                            break
+            out.append(taken)
+        return out
+
 
 def usable(vectors: DataFrame, dimension: int | None = None) -> DataFrame:
     e = F.col("embedding")
@@ -155,22 +174,35 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGr
                 rows = np.repeat(np.arange(len(some)), [len(x) for x in lists])
                 yield some.iloc[rows].assign(cell=[c for x in lists for c in x])
 
+    def holding(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        some: dict[int, set] = {}
+        for frame in frames:
+            for c, ids in zip(frame["cell"], frame["ids"]):
+                own = some.setdefault(c, set())
+                if len(own) <= k:
+                    own.update(ids)
+        yield pd.DataFrame({"cell": list(some), "ids": [list(x) for x in some.values()]})
+
     def probing(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = shared()
+        own, ids_of = shared(), held()
         for frame in frames:
             for at in range(0, len(frame), 512):
                 some = frame.iloc[at : at + 512]
                 points = unit(np.array(some["embedding"].tolist(), np.float64))
                 found, gap = own.search(points, probes, beam=2 * probes)
-                near = gap <= ratio * gap[:, :1] + 1e-12
-                rows, place = np.nonzero(near)
-                yield some.iloc[rows].assign(cell=found[rows, place])
+                lists = own.filled(points, found, gap <= ratio * gap[:, :1] + 1e-12, ids_of, k + 1)
+                rows = np.repeat(np.arange(len(some)), [len(x) for x in lists])
+                yield some.iloc[rows].assign(cell=[c for x in lists for c in x])
 
     entries = settle(distinct_vectors(usable(vectors, dimension), k), "vectors")
     asked = usable(queries, dimension)
     asked = asked.withColumn("entry", F.concat(F.hex(F.xxhash64("embedding")), F.hex(F.xxhash64(F.lit(3), "embedding"))))
     kinds = asked.groupBy("entry").agg(F.first("embedding").alias("embedding"))
     posts = settle(entries.select("entry", "embedding", "ids").mapInPandas(posted, "entry string, embedding array<float>, ids array<long>, cell long"), "postings")
+    # k + 1 ids of each list, all of a smaller one, tell when a query has lists enough
+    some = posts.select("cell", "ids").mapInPandas(holding, "cell long, ids array<long>")
+    few = some.groupBy("cell").agg(F.slice(F.array_distinct(F.flatten(F.collect_list("ids"))), 1, k + 1).alias("ids"))
+    held = shipped(vectors.sparkSession, {r["cell"]: r["ids"] for r in few.collect()})
     parts = posts.groupBy("cell").agg(F.ceil(F.count(F.lit(1)) / CHUNK).cast("int").alias("parts"))
     left = posts.join(parts, "cell").withColumn("part", F.pmod(F.xxhash64("entry"), F.col("parts")).cast("int")).select("cell", "part", "embedding", "ids")
     probed = kinds.mapInPandas(probing, "entry string, embedding array<float>, cell long").join(parts, "cell")

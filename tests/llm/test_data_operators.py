@@ -111,6 +111,21 @@ def test_neighbours_recall_and_edges(spark):
     assert neighbours.search(few, few.filter("vec_id = 0")).count() == 2
 
 
+def test_neighbours_of_small_groups(spark):
+    """Tight groups of three, far from all else, get lists of their own; the ratio rule must not stop there."""
+    rng = np.random.default_rng(0)
+    topics = rng.normal(size=(10, 64))
+    x = np.repeat(topics, 700, axis=0) + 0.5 * rng.normal(size=(7_000, 64))
+    triples = np.repeat(rng.normal(size=(8, 64)), 3, axis=0) + 0.001 * rng.normal(size=(24, 64))
+    rows = [(k, v.tolist()) for k, v in enumerate(np.concatenate([x, triples]).astype(np.float32))]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(4)
+    got = defaultdict(list)
+    for r in neighbours.search(df, df.filter("vec_id >= 7000"), graph=neighbours.fit(df, part=50)).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append(r["vec_id"])
+    assert sorted(got) == list(range(7_000, 7_024)) and all(len(set(v)) == 5 for v in got.values())
+    assert all(set(v[:2]) == {7_000 + (q - 7_000) // 3 * 3 + j for j in range(3)} - {q} for q, v in got.items())
+
+
 # --- op7
 
 
