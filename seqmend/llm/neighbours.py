@@ -151,9 +151,11 @@ def fit(vectors: DataFrame, sample: int = SAMPLE, part: int = PART, centroids: i
 def distinct_vectors(rows: DataFrame, k: int) -> DataFrame:
     """One row per different vector: entry, embedding, ids (its k + 1 smallest)."""
     named = rows.withColumn("entry", F.concat(F.hex(F.xxhash64("embedding")), F.hex(F.xxhash64(F.lit(3), "embedding"))))
+    # repeated rows of an id count once; the vectors themselves are shuffled only by entry
     rank = F.row_number().over(Window.partitionBy("entry").orderBy("vec_id"))
-    few = named.withColumn("_rank", rank).filter(F.col("_rank") <= k + 1)
-    return few.groupBy("entry").agg(F.first("embedding").alias("embedding"), F.array_sort(F.array_distinct(F.collect_list("vec_id"))).alias("ids"))
+    few = named.select("entry", "vec_id").distinct().withColumn("_rank", rank).filter(F.col("_rank") <= k + 1)
+    ids = few.groupBy("entry").agg(F.array_sort(F.collect_list("vec_id")).alias("ids"))
+    return named.groupBy("entry").agg(F.first("embedding").alias("embedding")).join(ids, "entry").select("entry", "embedding", "ids")
 
 
 def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGraph | None = None, replicas: int = REPLICAS, border: float = BORDER_RATIO, probes: int = PROBES, ratio: float = PROBE_RATIO) -> DataFrame:
@@ -218,12 +220,19 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGr
             q = np.asarray(query, np.float64)
             rough = held @ q / size
             want = min(k + 1, len(rough))
-            least = np.partition(rough, len(rough) - want)[len(rough) - want]
-            near = np.flatnonzero(rough >= least - 1e-9 * max(1.0, abs(least)))
+            while True:
+                least = np.partition(rough, len(rough) - want)[len(rough) - want]
+                near = np.flatnonzero(rough >= least - 1e-9 * max(1.0, abs(least)))
+                # an id may have several vectors: go on until there are k + 1 different ids
+                if want == len(rough) or len({i for c in near for i in ids[c]}) > k:
+                    break
+                want = min(2 * want, len(rough))
             # equal vectors get equal scores: the same sum in the same order
             exact = (held[near] * q).sum(axis=1) / (size[near] * np.sqrt((q * q).sum()))
-            mine = sorted((-s, i) for s, c in zip(exact, near) for i in ids[c])[: k + 1]
-            rows += [(name, i, -s) for s, i in mine]
+            mine: dict[int, float] = {}
+            for s, i in sorted((-s, i) for s, c in zip(exact, near) for i in ids[c]):
+                mine.setdefault(i, -s)
+            rows += [(name, i, s) for i, s in list(mine.items())[: k + 1]]
         return pd.DataFrame(rows, columns=columns)
 
     met = left.groupBy("cell", "part").cogroup(right.groupBy("cell", "part")).applyInPandas(compare, "asked string, vec_id long, score double")

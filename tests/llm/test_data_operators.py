@@ -126,6 +126,24 @@ def test_neighbours_of_small_groups(spark):
     assert all(set(v[:2]) == {7_000 + (q - 7_000) // 3 * 3 + j for j in range(3)} - {q} for q, v in got.items())
 
 
+def test_neighbours_of_repeated_rows(spark):
+    """Rows that stand six times, and ids with many different vectors, leave room for the other ids."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(60, 16))
+    x[:9] = x[0]  # nine ids share a vector
+    rows = [(k, v) for k, v in enumerate(x.astype(np.float32).tolist())] * 6
+    rows += [(100, (x[20] + 1e-3 * rng.normal(size=16)).astype(np.float32).tolist()) for _ in range(12)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(4)
+    got = defaultdict(list)
+    for r in neighbours.search(df, df.filter("vec_id in (0, 3, 20)")).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append(r["vec_id"])
+    assert got[0] == [1, 2, 3, 4, 5] and got[3] == [0, 1, 2, 4, 5]
+    assert got[20][0] == 100 and len(set(got[20])) == 5
+    names, flat = [k for k, _ in rows[:60]], np.array([v for _, v in rows[:60]], np.float64)
+    score = (flat * flat[20]).sum(axis=1) / np.sqrt((flat * flat).sum(axis=1))
+    assert got[20][1:] == sorted((k for k in names if k != 20), key=lambda k: (-score[k], k))[:4]
+
+
 # --- op7
 
 
