@@ -15,7 +15,8 @@ from pyspark.sql import functions as F
 
 from .pattern import Choice, Repeat, Symbol, parse_pattern, to_regex
 
-INFINITE = 1 << 14
+#: Above the cost of any string; one more edit still fits 32 bits.
+INFINITE = 1 << 30
 
 
 @dataclass(frozen=True)

@@ -4,7 +4,7 @@
 reference of the tests and of ``explain_matrix``. ``BatchRepair`` is the one that runs: costs
 by state, a batch of strings at once, each state a contiguous row of the batch, and rounds of
 insertion until nothing changes. Strings are sorted by length, so those that have ended are
-cut off by a slice. Both restore the cheapest word and its script.
+cut off by a slice. Costs take 16 bits where a batch's longest string allows it, else 32. Both restore the cheapest word and its script.
 
 Order of ties: keep, substitute, delete, insert; then the smaller predecessor; then the
 smaller final state.
@@ -72,7 +72,7 @@ class BatchRepair:
         for s in range(1, q):
             own = automaton.symbols[s].accepts
             self.accepts[s] = True if own is None else [c in own for c in automaton.alphabet] + [False]
-        self.depth = np.array(automaton.depth, np.int16)
+        self.depth = np.array(automaton.depth, np.int32)
         self.emit = ["", *(s.emit for s in automaton.symbols[1:])]
 
     def codes(self, texts: list) -> np.ndarray:
@@ -113,8 +113,11 @@ class BatchRepair:
         length = np.array([len(t) for t in texts])
         codes = self.codes(texts)
         q, finals = a.states, list(a.finals)
-        first = np.where(self.depth <= 1, self.depth, INFINITE) if pruned else self.depth
-        cost = np.repeat(first.astype(np.int16)[:, None], n, axis=1)
+        # no cost is above the items and a state's depth: short strings do with half the width
+        reach = int(length.max(initial=0)) + int(self.depth[self.depth < INFINITE].max()) + 1
+        kind, top = (np.int16, 1 << 14) if reach < 1 << 14 else (np.int32, INFINITE)
+        first = np.where(self.depth <= 1, self.depth, top) if pruned else np.minimum(self.depth, top)
+        cost = np.repeat(first.astype(kind)[:, None], n, axis=1)
         ops = preds = None
         if trace:
             ops = np.full((codes.shape[0] + 1, q, n), INSERT, np.int8)
@@ -143,7 +146,7 @@ class BatchRepair:
             for s in range(1, q):
                 into = [p for p in a.preds[s] if not pruned or self.depth[p] <= i + 1]
                 if not into:
-                    cost[s] = INFINITE
+                    cost[s] = top
                     continue
                 best, which = last[into[0]], None
                 if trace:
@@ -154,7 +157,7 @@ class BatchRepair:
                     best = np.minimum(best, last[p])
                 step = best + ~self.accepts[s][here]
                 drop = last[s] + 1
-                cost[s] = np.minimum(np.minimum(step, drop), INFINITE)
+                cost[s] = np.minimum(np.minimum(step, drop), top)
                 if trace:
                     lost = drop < step
                     ops[i + 1, s, :alive] = np.where(lost, DELETE, np.where(self.accepts[s][here], KEEP, SUBSTITUTE))
@@ -176,6 +179,7 @@ class BatchRepair:
                                 preds[i + 1, s, :alive][less] = p
             if max_cost is not None and (cost.min(axis=0) > max_cost).all():
                 break
+        ends[ends >= top] = INFINITE
         if max_cost is not None:
             ends[ends > max_cost] = INFINITE
         return ends, self._scripts(ops, preds, length, final, ends) if trace else None

@@ -89,3 +89,23 @@ def test_batches_do_not_matter_and_costs_are_bounded():
     bounded, scripts = BatchRepair(a).repairs(texts, max_cost=3)
     assert [c if c <= 3 else INFINITE for c in whole[0]] == bounded.tolist()
     assert all((s is None) == (c == INFINITE) for c, s in zip(bounded, scripts))
+
+
+def test_very_long_strings():
+    """Costs and lengths beyond 16 bits: right costs, and scripts that give the word."""
+    repair = BatchRepair(compile_pattern("a(bc)*d"))
+    conforming = "a" + "bc" * 20_000 + "d"
+    assert repair.distances([conforming, "z" * 20_000, "abcd", "a" * 40_000]).tolist() == [0, 20_000, 0, 39_999]
+    cost, scripts = repair.repairs([conforming, "z" * 20_000])
+    assert cost.tolist() == [0, 20_000] and repair.apply(conforming, scripts[0]) == conforming
+    assert repair.automaton.matches(repair.apply("z" * 20_000, scripts[1]))
+    assert repair.distances([conforming, "z" * 20_000], True).tolist() == [0, 20_000]
+
+
+def test_very_long_strings_native(spark):
+    from seqmend.operators.structural import pattern_distance
+
+    a = compile_pattern("a(bc)*d")
+    df = spark.createDataFrame([(0, "a" + "bc" * 20_000 + "d"), (1, "z" * 40_000), (2, "cb" * 10_000)], "id int, s string")
+    rows = df.select("id", pattern_distance("s", a).alias("x"), pattern_distance("s", a, kernel="native").alias("y")).collect()
+    assert all(r["x"] == r["y"] for r in rows) and {r["id"]: r["x"] for r in rows}[0] == 0
