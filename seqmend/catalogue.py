@@ -501,12 +501,12 @@ SYNTHETIC = [f"synthetic_{k}" for k in R.SYNTHETIC]
 REAL = list(X.REAL)
 _rounded = lambda df: df.select(*[F.round(c, 6).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes])
 QUERIES |= {
-    "w1_size_synthetic": lambda s, d: _rounded(X.sweep(s, d, X.by_size(SYNTHETIC, [2_000, 6_000, 10_000]))),
+    "w1_size_synthetic": lambda s, d: _rounded(X.sweep_size(s, d, SYNTHETIC, list(range(10_000, 100_001, 10_000)))),
     "w2_size_real": lambda s, d: _rounded(X.sweep(s, d, X.by_size(REAL, [300, 1_300, 2_300, 3_300]))),
     "w3_damage_synthetic": lambda s, d: _rounded(X.sweep(s, d, X.by_damage(SYNTHETIC[1:], [0.01, 0.03, 0.05, 0.1, 0.2, 0.5]))),
     "w4_damage_real": lambda s, d: _rounded(X.sweep(s, d, X.by_damage(REAL, [0.01, 0.05, 0.1]))),
     "w5_bands_damage": lambda s, d: _rounded(X.bands(s, d, X.by_damage(["synthetic_3"], [0.05, 0.2]))),
-    "w6_length": lambda s, d: _rounded(X.length_groups(s, d, X.BASE, least=20)),
+    "w6_length": lambda s, d: _rounded(X.length_groups(s, d, X.by_length(SYNTHETIC, [10, 30, 50, 70], None), least=2_000)),
     "w7_bands_length": lambda s, d: _rounded(X.bands(s, d, X.by_length(["synthetic_3"], [15, 65]))),
     "w8_types": lambda s, d: _rounded(X.sweep(s, d, X.by_type(SYNTHETIC[1:] + REAL))),
     "w13_pruned": lambda s, d: _rounded(X.sweep(s, d, X.by_algorithm(SYNTHETIC + REAL))),

@@ -4,7 +4,8 @@
 reference of the tests and of ``explain_matrix``. ``BatchRepair`` is the one that runs: costs
 by state, a batch of strings at once, each state a contiguous row of the batch, and rounds of
 insertion until nothing changes. Strings are sorted by length, so those that have ended are
-cut off by a slice. Costs take 16 bits where a batch's longest string allows it, else 32. Both restore the cheapest word and its script.
+cut off by a slice. Costs take 16 bits where a batch's longest string allows it, else 32. Both
+restore the cheapest word and its script.
 
 Order of ties: keep, substitute, delete, insert; then the smaller predecessor; then the
 smaller final state.

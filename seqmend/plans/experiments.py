@@ -9,13 +9,13 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.baselines import dependency_only
 from ..operators.structural import mend_structure
 from ..sources import records
-from ..sources.damage import corrupt, length_group, sample_language, take_m
+from ..sources.damage import corrupt, hash_order, length_group, sample_language, take_m
 from . import measures
 
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
@@ -30,7 +30,7 @@ REAL = {
 @dataclass(frozen=True)
 class Setting:
     carrier: str = "synthetic_3"
-    m: int = 2_000
+    m: int | None = 2_000
     mu: float = 0.05
     mean_length: int = 45
     types: str = "LRD"
@@ -39,12 +39,12 @@ class Setting:
 
 
 def truth(spark: SparkSession, d: str, s: Setting) -> DataFrame:
-    """m rows (id, s_o) of a carrier, dealt over all cores: a limit leaves one partition, and the kernel is all the work."""
+    """m rows (id, s_o) of a carrier, all of them without m, dealt over all cores: a limit leaves one partition, and the kernel is all the work."""
     cores = spark.sparkContext.defaultParallelism
-    if s.carrier.startswith("synthetic_"):
-        ids = take_m(records.synthetic_ids(spark, d), "id", s.m).repartition(cores, "id")
-        return sample_language(ids, "id", records.automaton(s.carrier), s.mean_length)
-    return take_m(REAL[s.carrier][0](spark, d), "id", s.m).repartition(cores, "id")
+    synthetic = s.carrier.startswith("synthetic_")
+    rows = records.synthetic_ids(spark, d) if synthetic else REAL[s.carrier][0](spark, d)
+    rows = (rows if s.m is None else take_m(rows, "id", s.m)).repartition(cores, "id")
+    return sample_language(rows, "id", records.automaton(s.carrier), s.mean_length) if synthetic else rows
 
 
 def damaged(spark: SparkSession, d: str, s: Setting) -> DataFrame:
@@ -68,6 +68,26 @@ def sweep(spark: SparkSession, d: str, settings: list[Setting]) -> DataFrame:
     return out
 
 
+def sizes_held(spark: SparkSession, d: str, sizes: list[int]) -> list[int]:
+    """The sizes that the synthetic sets of these tables reach, and all keys where they end below the largest."""
+    keys = records.synthetic_ids(spark, d).count()
+    return sorted({*[m for m in sizes if m <= keys], min(keys, max(sizes))})
+
+
+def sweep_size(spark: SparkSession, d: str, carriers: list[str], sizes: list[int]) -> DataFrame:
+    """What ``sweep`` gives for every size of every synthetic carrier. The sets are nested, so each string is repaired once."""
+    sizes, out = sizes_held(spark, d, sizes), None
+    place = take_m(records.synthetic_ids(spark, d), "id", sizes[-1]).withColumn("place", F.row_number().over(Window.orderBy(*hash_order("id"))))
+    for c in carriers:
+        s = replace(BASE, carrier=c, m=sizes[-1])
+        rows = repaired(spark, d, s).join(place, "id").withColumn("m", F.explode(F.filter(F.array(*map(F.lit, sizes)), lambda m: F.col("place") <= m)))
+        labels = [F.col(x) if x == "m" else F.lit(getattr(s, x)).alias(x) for x in ("carrier", "m", "mu", "mean_length", "types", "algorithm")]
+        one = measures.accuracy(rows, "m")
+        one = one.select(*labels, *[x for x in one.columns if x != "m"])
+        out = one if out is None else out.union(one)
+    return out
+
+
 def timed(df: DataFrame) -> float:
     began = time.perf_counter()
     df.write.format("noop").mode("overwrite").save()
@@ -98,7 +118,7 @@ def by_damage(carriers: list[str], mus: list[float], m: int = 2_000) -> list[Set
     return [replace(BASE, carrier=c, mu=mu, m=m) for c in carriers for mu in mus]
 
 
-def by_length(carriers: list[str], lengths: list[int], m: int = 2_000) -> list[Setting]:
+def by_length(carriers: list[str], lengths: list[int], m: int | None = 2_000) -> list[Setting]:
     return [replace(BASE, carrier=c, mean_length=n, m=m) for c in carriers for n in lengths]
 
 
@@ -121,10 +141,18 @@ def against_dependencies(spark: SparkSession, d: str, settings: list[Setting]) -
     return out
 
 
-def length_groups(spark: SparkSession, d: str, s: Setting, least: int = 1) -> DataFrame:
-    """Quality by length group, groups of too few strings left out."""
-    rows = repaired(spark, d, s).withColumn("length", length_group("s_o"))
-    return measures.accuracy(rows, "length").filter(F.col("damaged") >= least)
+def length_groups(spark: SparkSession, d: str, settings: list[Setting], least: int = 1) -> DataFrame:
+    """Quality by carrier and length group over all settings, groups of fewer than ``least`` strings left out."""
+    rows = None
+    for s in settings:
+        one = repaired(spark, d, s).withColumn("carrier", F.lit(s.carrier))
+        rows = one if rows is None else rows.union(one)
+    hit = measures.damaged()
+    mean = lambda x: F.avg(F.when(hit, x))
+    exact, quiet = [F.when(x, 1.0).otherwise(0.0) for x in (F.col("s_r") == F.col("s_o"), F.col("cost") == 0)]
+    return rows.groupBy("carrier", length_group("s_o").alias("length")).agg(
+        F.count(F.lit(1)).alias("strings"), F.count_if(hit).alias("damaged"), mean(exact).alias("accuracy"), mean(measures.improve_rate()).alias("mean_improve_rate"), mean(quiet).alias("unnoticed")
+    ).filter(F.col("strings") >= least)
 
 
 def bands(spark: SparkSession, d: str, settings: list[Setting]) -> DataFrame:

@@ -82,9 +82,13 @@ def sample_language(df: DataFrame, key: str, automaton: Automaton, mean_length:
     return df.mapInPandas(run, f"{fields}, {out} string")
 
 
+def hash_order(key: str, seed: int = 3) -> list[Column]:
+    return [draw(F.col(key), F.lit(0), seed), F.col(key)]
+
+
 def take_m(df: DataFrame, key: str, m: int, seed: int = 3) -> DataFrame:
     """m rows by hash order: a bounded sample for an experiment."""
-    return df.orderBy(draw(F.col(key), F.lit(0), seed), key).limit(m)
+    return df.orderBy(*hash_order(key, seed)).limit(m)
 
 
 def length_group(col: Column | str, width: int = 5) -> Column:

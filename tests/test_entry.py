@@ -40,3 +40,15 @@ def test_trends(spark, data):
     assert mus[0.2] < mus[0.02]
     methods = {r["method"]: r for r in X.against_dependencies(spark, data, X.by_damage(["shipment_rule"], [0.05], 600)).collect()}
     assert methods["automaton"]["accuracy"] > methods["window"]["accuracy"] and methods["cascade"]["mean_improve_rate"] < 0
+
+
+def test_size_and_length_experiments(spark, data):
+    """w1 takes the paper's sizes as far as the keys go, and gives what a sweep gives; w6 takes all patterns and keys."""
+    assert X.sizes_held(spark, data, [10_000, 20_000]) == [1_500] and X.sizes_held(spark, data, [500, 1_000]) == [500, 1_000]
+    names = ["synthetic_2", "synthetic_3"]
+    assert rows(X.sweep_size(spark, data, names, [100, 300]).collect()) == rows(X.sweep(spark, data, X.by_size(names, [100, 300])).collect())
+    got = catalogue.queries()["w1_size_synthetic"](spark, data).collect()
+    assert sorted((r["carrier"], r["m"]) for r in got) == [(f"synthetic_{k}", 1_500) for k in (1, 2, 3, 4)]
+    groups = X.length_groups(spark, data, X.by_length(names, [10, 70], None)).collect()
+    assert {r["carrier"] for r in groups} == set(names) and sum(r["strings"] for r in groups) == 2 * 2 * 1_500
+    assert min(r["length"] for r in groups) <= 5 and max(r["length"] for r in groups) >= 90
