@@ -32,10 +32,11 @@ def gamma_all(text: Column | str, values: list[str]) -> Column:
 
 
 def nearest_value_join(df: DataFrame, key: str, text: str, values: DataFrame, value: str, most: int = 2, q: int = 2) -> DataFrame:
-    """df with value and distance of the nearest of many values, if one is within ``most`` edits.
+    """df with value and distance of the nearest of many values, however far; the smaller value on ties.
 
-    Candidates share a q-gram with the text and lie in its length window; texts too short
-    for a certain common q-gram meet all values of their length window.
+    Values within ``most`` edits are looked for first: candidates share a q-gram with the text
+    and lie in its length window; texts too short for a certain common q-gram meet all values
+    of their length window. Different texts that find none there are compared with all values.
     """
     def grams(c: str) -> Column:
         padded = F.concat(F.lit("\u0001"), F.col(c), F.lit("\u0002"))
@@ -48,6 +49,10 @@ def nearest_value_join(df: DataFrame, key: str, text: str, values: DataFrame, va
     met = near.unionByName(short).filter(F.abs(F.length(text) - F.length("_v")) <= most).distinct()
     close = met.withColumn("_d", F.levenshtein(text, "_v", most)).filter("_d >= 0")
     best = close.groupBy(key).agg(F.min(F.struct("_d", "_v")).alias("_b"))
+    far = texts.join(best, key, "left_anti")
+    all_met = far.select(F.col(text).alias("_t")).distinct().crossJoin(vals.filter("_v is not null"))
+    farthest = all_met.groupBy("_t").agg(F.min(F.struct(F.levenshtein("_t", "_v").alias("_d"), "_v")).alias("_b"))
+    best = best.unionByName(far.join(farthest, F.col(text) == F.col("_t")).select(key, "_b").distinct())
     return df.join(best.select(key, F.col("_b._v").alias("value"), F.col("_b._d").alias("distance")), key, "left")
 
 

@@ -52,3 +52,13 @@ def test_size_and_length_experiments(spark, data):
     groups = X.length_groups(spark, data, X.by_length(names, [10, 70], None)).collect()
     assert {r["carrier"] for r in groups} == set(names) and sum(r["strings"] for r in groups) == 2 * 2 * 1_500
     assert min(r["length"] for r in groups) <= 5 and max(r["length"] for r in groups) >= 90
+
+
+def test_nearest_value_join_has_no_limit(spark):
+    """A text far from every value gets the nearest all the same, as with the small sets."""
+    from seqmend.operators.values import nearest_value, nearest_value_join
+
+    names = ["almond", "apricot", "blanched", "cornflower", "turquoise"]
+    df = spark.createDataFrame([(1, "almnd"), (2, "aprXXXXt"), (3, "zzzzzzzzzzzzz"), (4, ""), (5, None), (6, "aprXXXXt"), (7, "cornfl")], "id int, t string")
+    got = nearest_value_join(df, "id", "t", spark.createDataFrame([(v,) for v in names], "v string"), "v").select("id", "value", "distance")
+    assert rows(got.collect()) == rows(df.select("id", nearest_value("t", names).alias("b")).select("id", "b.v", "b.d").collect())
