@@ -294,6 +294,39 @@ def test_components_of_edges(spark, edge_docs, no_docs):
     assert minhash.link_components(no_docs).count() == 0 and minhash.keep_one(no_docs).columns == no_docs.columns
 
 
+def alike_but_apart(n, seed=3):
+    """n texts made from one by so many edits that none is linked with it, nor with another."""
+    rng = random.Random(seed)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(300)]
+    out = []
+    for k in range(n):
+        words = list(base)
+        for at in rng.sample(range(10, 290), 9 + k % 4):
+            words[at] = f"e{rng.randrange(10**9)}"
+        out.append((k, " ".join(words)))
+    return out
+
+
+def test_near_copies_that_are_not_linked_cost_no_square(spark):
+    def met(n):
+        df = spark.createDataFrame(alike_but_apart(n), "doc_id long, text string")
+        sets = minhash.full_sets(minhash.signatures(df).join(df, "doc_id"))
+        return minhash.prefix_pairs(sets.withColumn("root", F.col("node")), 85).count(), {r["component_id"] for r in minhash.link_components(df).collect()}
+
+    (few, small), (more, large) = met(150), met(300)
+    assert len(small) == 150 and len(large) == 300
+    assert more <= 2 * few + 30
+
+
+def test_keep_one_takes_any_column_names(spark):
+    rows = [(1, "a b c d e f g", 1), (1, "a b c d e f g", 1), (1, "other words that are not linked", 2), (2, "a b c d e f g", 3), (3, None, 4), (None, "x", 5)]
+    names = ["_id", "_first", "_words", "row", "node", "root", "text_hash", "words", "nth", "others", "a.b"]
+    df = spark.createDataFrame(rows, "doc_id long, text string, n int").select("*", *[F.col("n").alias(x) for x in names])
+    got = minhash.keep_one(df)
+    assert got.columns == df.columns
+    assert sorted(tuple(r)[2:] for r in got.collect()) == [(n,) * (1 + len(names)) for n in (1, 2, 4, 5)]
+
+
 def test_connected_components(spark):
     rng = random.Random(2)
     edges = [(k, k + 1) for k in range(40)] + [(100 + rng.randrange(50), 100 + rng.randrange(50)) for _ in range(40)]
