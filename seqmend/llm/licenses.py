@@ -9,7 +9,9 @@ every block that matches is found.
 
 Nulls: a null text is empty: no words, no labels, score 0. Equal rows are scanned each.
 An empty table gives an empty result. Other columns are ignored. The score is the best
-containment of a template that matches, 1 if a base phrase occurs, else 0.
+containment of a template that matches, 1 if a base phrase occurs, else 0. ``blocks``
+holds every place where a template matches, in words from 0; the work on a text grows with
+its length alone.
 """
 
 from __future__ import annotations
@@ -42,7 +44,8 @@ TEMPLATES = (
     ("unlicense", "this is free and unencumbered software released into the public domain"),
     ("all-rights-reserved", "all rights reserved"),
 )
-SCHEMA = "doc_id long, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double"
+SCHEMA = "doc_id long, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, blocks array<struct<label:string,first:bigint,last:bigint,containment:double>>"
+BLOCKS = pa.list_(pa.struct([("label", pa.string()), ("first", pa.int64()), ("last", pa.int64()), ("containment", pa.float64())]))
 
 
 def words_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
@@ -81,38 +84,45 @@ class Template:
         self.prefix = self.words[: len(self.words) - self.need + 1]
         self.span = len(text.split()) * 3 // 2
 
-    def best(self, places: list[int], which: list[int], n: int) -> int:
-        """Most template words in a block, if some block has enough. places: where template words stand, which: their order."""
-        if n < self.need:
-            return 0
-        best, seen = 0, 0
-        for k, (at, rank) in enumerate(zip(places, which)):
-            if rank >= len(self.prefix) or at < seen:
-                continue
-            # all blocks that hold this word begin within a span before it
-            low = np.searchsorted(places, at - self.span, side="right")
-            high = np.searchsorted(places, at + self.span, side="left")
-            inside, first = places[low:high], 0
-            held: dict[int, int] = {}
-            for j in range(low, high):
-                held[which[j]] = held.get(which[j], 0) + 1
-                while places[j] - inside[first] >= self.span:
-                    gone = which[low + first]
-                    held[gone] -= 1
-                    if not held[gone]:
-                        del held[gone]
-                    first += 1
-                if len(held) > best:
-                    # positional: what stands before the block's first word in the order is missing for good
-                    if len(self.words) - min(held) >= self.need:
-                        best = len(held)
-        return best if best >= self.need else 0
+    def blocks(self, places: np.ndarray, ranks: np.ndarray, n: int) -> list[tuple[int, int, int]]:
+        """(first word, last word, most template words) of what matches, blocks that overlap taken together.
+
+        places: where template words stand among the n words of a text; ranks: their order.
+        One pass over the places: two ends of a block move on, each word is counted in and out.
+        """
+        sure = places[ranks < len(self.prefix)]
+        if n < self.need or not len(sure):
+            return []
+        # blocks around a prefix word begin and end within a span of it, and need so many template words there
+        around = np.searchsorted(places, sure + self.span), np.searchsorted(places, sure - self.span, side="right")
+        sure = sure[around[0] - around[1] >= self.need]
+        if not len(sure):
+            return []
+        at = np.searchsorted(sure, places)
+        ahead = (at < len(sure)) & (sure[np.minimum(at, len(sure) - 1)] - places < self.span)
+        near = ahead | ((at > 0) & (places - sure[np.maximum(at, 1) - 1] < self.span))
+        some, which = places[near].tolist(), ranks[near].tolist()
+        held, distinct, first, out = [0] * len(self.words), 0, 0, []
+        for place, rank in zip(some, which):
+            held[rank] += 1
+            distinct += held[rank] == 1
+            while place - some[first] >= self.span:
+                held[which[first]] -= 1
+                distinct -= held[which[first]] == 0
+                first += 1
+            if distinct >= self.need:
+                if out and some[first] <= out[-1][1]:
+                    out[-1] = (out[-1][0], place, max(out[-1][2], distinct))
+                else:
+                    out.append((some[first], place, distinct))
+        return out
 
 
 def scan(docs: DataFrame, counts: dict[str, int], phrases=PHRASES, templates=TEMPLATES, containment: float = CONTAINMENT) -> DataFrame:
     """One row per document; see SCHEMA."""
     known = [Template(label, text, counts, containment) for label, text in templates]
     names = [x.split()[0] for x in SCHEMA.split(", ")]
+    types = [pa.int64()] * 5 + [pa.string()] * 2 + [pa.float64(), BLOCKS]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
@@ -132,7 +142,7 @@ def scan(docs: DataFrame, counts: dict[str, int], phrases=PHRASES, templates=TEM
                 hit &= owner[:m] == owner[len(own) - 1 :]
                 for at in np.flatnonzero(hit):
                     base.setdefault(int(owner[at]), []).append((int(at - starts[owner[at]]), label))
-            more: dict[int, dict[str, float]] = {}
+            more: dict[int, list[dict]] = {}
             for t in known:
                 rank = np.full(len(words) + 1, -1)
                 rank[[code.get(w, len(words)) for w in t.words]] = np.arange(len(t.words))
@@ -146,18 +156,15 @@ def scan(docs: DataFrame, counts: dict[str, int], phrases=PHRASES, templates=TEM
                 for d, a, b in zip(docs_hit, *at):
                     if b - a < t.need:
                         continue
-                    best = t.best((held[a:b] - starts[d]).tolist(), own[held[a:b]].tolist(), int(n[d]))
-                    if best:
-                        found = more.setdefault(int(d), {})
-                        found[t.label] = max(found.get(t.label, 0.0), best / len(t.words))
+                    for first, last, most in t.blocks(held[a:b] - starts[d], own[held[a:b]], int(n[d])):
+                        more.setdefault(int(d), []).append({"label": t.label, "first": first, "last": last, "containment": most / len(t.words)})
             rows = []
             for k, doc_id in enumerate(batch.column("doc_id").to_pylist()):
-                places, own = base.get(k, []), more.get(k, {})
+                places, own = base.get(k, []), more.get(k, [])
                 labels = {x for _, x in places}
-                score = 1.0 if labels else max(own.values(), default=0.0)
+                score = 1.0 if labels else max((x["containment"] for x in own), default=0.0)
                 at = [p for p, _ in places]
-                rows.append((doc_id, int(n[k]), len(at), min(at, default=None), max(at, default=None), ",".join(sorted(labels)), ",".join(sorted(labels | own.keys())), score))
-            types = [pa.int64()] * 5 + [pa.string()] * 2 + [pa.float64()]
+                rows.append((doc_id, int(n[k]), len(at), min(at, default=None), max(at, default=None), ",".join(sorted(labels)), ",".join(sorted(labels | {x["label"] for x in own})), score, own))
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), types)], names=names)
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
