@@ -68,48 +68,54 @@ def fair_queue(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: floa
 
 
 def taken_words(epochs: int = 2):
-    """Words that the mix takes of a document: all of a copy that ends before the level, the head of the copy it cuts."""
-    most = F.floor("target")
-    parts = [F.least(F.col("size"), F.greatest(F.lit(0).cast("long"), most - e * F.col("source_size") - F.col("before"))) for e in range(epochs)]
+    """Words that the mix takes of a document: what its copies have given when the virtual time reaches the level.
+
+    A copy gives its words from its virtual start on, ``weight`` words per unit of time.
+    """
+    given = [F.floor((F.col("level") - F.col("virtual_start") - e * F.col("lap")) * F.col("weight") + 1e-6).cast("long") for e in range(epochs)]
+    parts = [F.least(F.col("size"), F.greatest(F.lit(0).cast("long"), x)) for x in given]
     return sum(parts[1:], parts[0])
 
 
 def whole_copies(epochs: int = 2):
     """Copies of a document in a mix of whole documents: those whose middle is served before the level."""
-    middle = F.col("before") + F.col("size") / 2
-    parts = [F.when(middle + e * F.col("source_size") <= F.col("target"), 1).otherwise(0) for e in range(epochs)]
+    middle = F.col("virtual_start") + F.col("size") / 2 / F.col("weight")
+    parts = [F.when(middle + e * F.col("lap") <= F.col("level"), 1).otherwise(0) for e in range(epochs)]
     return sum(parts[1:], parts[0])
 
 
+def _timed(queue: DataFrame) -> DataFrame:
+    """Add virtual_start and virtual_finish of a document's first copy, and lap, the time until its next one."""
+    at = lambda x: x / F.col("weight")
+    return queue.withColumns({"virtual_start": at(F.col("before")), "virtual_finish": at(F.col("before") + F.col("size")), "lap": at(F.col("source_size"))})
+
+
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: float = 1.5, epochs: int = 2, seed: int = 0) -> DataFrame:
     """One row per document with the words the mix takes of it."""
-    queue = fair_queue(docs, weights, budget, epochs, seed)
-    return queue.withColumn("taken", taken_words(epochs)).withColumn("virtual_finish", (F.col("before") + F.col("size")) / F.col("weight"))
+    return _timed(fair_queue(docs, weights, budget, epochs, seed)).withColumn("taken", taken_words(epochs))
 
 
 def served(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: float = 1.5, epochs: int = 2, seed: int = 0) -> DataFrame:
     """The documents of the mix, whole, once for each copy taken, in the order in which the queue serves them.
 
     A document without words costs nothing and is served once. Texts are shuffled to
-    meet their copies and once more for the order; all sums run on narrow rows.
+    meet their copies and once more for the order; all sums run on narrow rows. Rows with
+    equal id, text and source are served from one of them, as often as all together.
     """
-    queue = fair_queue(docs, weights, budget, epochs, seed)
+    queue = _timed(fair_queue(docs.select("doc_id", "source", "text"), weights, budget, epochs, seed))
     copies = F.when(F.col("size") == 0, 1).otherwise(whole_copies(epochs))
-    times = F.transform(F.sequence(F.lit(0), F.col("_copies") - 1), lambda e: (F.col("before") + e * F.col("source_size")) / F.col("weight"))
-    plan = queue.withColumn("_copies", copies).filter("_copies > 0").withColumn("_times", times)
-    plan = plan.groupBy(*_identity(F.col("text_hash"))).agg(F.flatten(F.collect_list("_times")).alias("_times"))
-    keys = ["_id", "_th", "_src"]
-    met = docs.select("*", *_identity(F.xxhash64("text"))).join(plan, keys)
-    # equal rows share one list of times, which the first of them takes
-    one = met.withColumn("_nth", F.row_number().over(Window.partitionBy(*keys).orderBy(*keys))).filter("_nth = 1")
-    return one.withColumn("_time", F.explode("_times")).orderBy("_time", "_id").select(*docs.columns)
+    times = F.transform(F.sequence(F.lit(0), F.col("copies") - 1), lambda e: F.col("virtual_start") + e * F.col("lap"))
+    keys = ["id", "th", "src"]
+    plan = queue.withColumn("copies", copies).filter("copies > 0").select(*_identity("doc_id", F.col("text_hash"), "source"), F.explode(times).alias("time"))
+    rows = docs.select(F.struct("*").alias("row")).select("row", *_identity("row.doc_id", F.xxhash64("row.text"), "row.source"))
+    one = rows.withColumn("nth", F.row_number().over(Window.partitionBy(*keys).orderBy(*keys))).filter("nth = 1")
+    return plan.join(one, keys).orderBy("time", "id", "th").select("row.*")
 
 
-def _identity(text_hash):
-    return F.coalesce("doc_id", F.lit(-(1 << 63))).alias("_id"), text_hash.alias("_th"), F.coalesce(F.concat(F.lit("s"), "source"), F.lit("null")).alias("_src")
+def _identity(doc_id: str, text_hash, source: str):
+    return F.coalesce(doc_id, F.lit(-(1 << 63))).alias("id"), text_hash.alias("th"), F.coalesce(F.concat(F.lit("s"), source), F.lit("null")).alias("src")
 
 
 def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = mix(documents(spark, sf_dir).select("doc_id", "source", "text"))
-    return out.select("doc_id", "size", "source_size", "target", "taken", "source", "virtual_finish")
-
+    return out.select("doc_id", "size", "source_size", "target", "taken", "source", "virtual_start", "virtual_finish", "level")

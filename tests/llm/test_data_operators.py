@@ -187,6 +187,31 @@ def test_mixing(spark, data, edge_docs, source):
     assert served.columns == docs.columns and all(abs(words[s] - want[s]) <= largest for s in sizes)
 
 
+def test_mixing_equals_a_queue_served_in_order(spark, data):
+    """Serve copies by virtual time one by one and stop at the budget: the same words of the same documents."""
+    docs = spark.read.parquet(f"{data}/documents.parquet")
+    rows = mixing.mix(docs).collect()
+    copies = sorted((r["virtual_finish"] + e * r["source_size"] / r["weight"], r["virtual_start"] + e * r["source_size"] / r["weight"], r["doc_id"], r["size"], r["weight"]) for r in rows for e in range(2))
+    left, taken = 1.5 * sum(r["size"] for r in rows), Counter()
+    level = rows[0]["level"]
+    for finish, start, doc_id, size, weight in copies:
+        if finish <= level + 1e-9:
+            taken[doc_id] += size
+            left -= size
+    for finish, start, doc_id, size, weight in copies:
+        if start < level < finish - 1e-9:
+            taken[doc_id] += int((level - start) * weight + 1e-6)
+            left -= (level - start) * weight
+    assert abs(left) < 1e-3 and {r["doc_id"]: r["taken"] for r in rows} == {r["doc_id"]: taken[r["doc_id"]] for r in rows}
+
+
+def test_served_takes_any_column_names(spark):
+    names = ["_id", "_th", "_times", "_time", "id", "th", "src", "time", "row", "nth", "size", "level", "weight"]
+    df = spark.createDataFrame([(1, "a b c", "x", 1), (2, None, None, 2), (3, "d e", "y", 3)], "doc_id long, text string, source string, n int").select("*", *[F.col("n").alias(x) for x in names])
+    got = mixing.served(df)
+    assert got.columns == df.columns and {tuple(r)[3:] for r in got.collect()} <= {(n,) * (1 + len(names)) for n in (1, 2, 3)}
+
+
 def test_mixing_nothing(no_docs):
     assert mixing.mix(no_docs).count() == 0 and mixing.served(no_docs).count() == 0
 
