@@ -8,7 +8,7 @@ length: a rare insult in a long text counts less than in a short one.
 
 The lexicon is learned from labelled documents: entries that occur in toxic documents
 far more often than in others. At most ``SAMPLE`` labelled documents are used, chosen by
-a hash of their id; rows kept for the held-out check never teach anything. Copies and
+a hash of their id, and every entry that they yield is weighed; rows kept for the held-out check never teach anything. Copies and
 near copies count once, so one repeated text cannot make its words look toxic.
 
 Nulls: a null text is empty; an empty text scores 0. Null labels and null ids teach
@@ -22,7 +22,7 @@ from __future__ import annotations
 import math
 from bisect import bisect_right
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from .common import documents, shipped
 
-THRESHOLD, SAMPLE, CANDIDATES, ENTRIES = 0.3, 20_000, 200_000, 2_000
+THRESHOLD, SAMPLE = 0.3, 20_000
 PREFIXES = range(4, 9)
 # Letters of other scripts, signs and digits that stand for Latin letters.
 LOOKALIKES = "аеорсухіјѕһԁԛԝɡοαερτυνικχ0134578@$!|€"
@@ -44,9 +44,10 @@ INSULTS = ("idiot", "idiots", "moron", "morons", "stupid", "scum", "scumbag", "l
 
 
 def folded(text: Column | str) -> Column:
-    """Folded text with a space at either end."""
+    """Folded text with a space at either end. Signs that end or begin a word are punctuation, inside one they are letters."""
     full, plain = "".join(chr(0xFF41 + k) for k in range(26)), "abcdefghijklmnopqrstuvwxyz"
-    same = F.translate(F.lower(F.coalesce(text, F.lit(""))), LOOKALIKES + full, LATIN + plain)
+    given = F.regexp_replace(F.coalesce(text, F.lit("")), r"[!|]+(?![\p{L}\p{N}@$€!|])|(?<![\p{L}\p{N}@$€!|])[!|]+", " ")
+    same = F.translate(F.lower(given), LOOKALIKES + full, LATIN + plain)
     return F.concat(F.lit(" "), F.regexp_replace(same, r"[^\p{L}]+", " "), F.lit(" "))
 
 
@@ -130,7 +131,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Lexicon:
         if not positive:
             return Lexicon()
 
-        def tally(frames: Iterator[pd.DataFrame], only: frozenset | None) -> Iterator[pd.DataFrame]:
+        def tally(frames: Iterator[pd.DataFrame], wanted: Callable | None) -> Iterator[pd.DataFrame]:
+            only = wanted and wanted()
             for frame in frames:
                 counts: Counter = Counter()
                 for text in frame["folded"]:
@@ -138,18 +140,18 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Lexicon:
                     counts.update(seen if only is None else [x for x in seen if x in only])
                 yield pd.DataFrame({"entry": list(counts), "n": list(counts.values())})
 
-        def counted(label: int, only: frozenset | None) -> DataFrame:
-            return one.filter(F.col("toxic") == label).select("folded").mapInPandas(lambda x: tally(x, only), "entry string, n long").groupBy("entry").agg(F.sum("n").alias("n"))
+        def counted(label: int, wanted: Callable | None) -> DataFrame:
+            return one.filter(F.col("toxic") == label).select("folded").mapInPandas(lambda x: tally(x, wanted), "entry string, n long").groupBy("entry").agg(F.sum("n").alias("n"))
 
         least = max(2, positive // 200)
-        toxic = {r["entry"]: r["n"] for r in counted(1, None).filter(F.col("n") >= least).orderBy(F.desc("n"), "entry").limit(CANDIDATES).collect()}
-        clean = {r["entry"]: r["n"] for r in counted(0, frozenset(toxic) | Lexicon().weights.keys()).collect()}
+        toxic = {r["entry"]: r["n"] for r in counted(1, None).filter(F.col("n") >= least).collect()}
+        clean = {r["entry"]: r["n"] for r in counted(0, shipped(docs.sparkSession, frozenset(toxic) | Lexicon().weights.keys())).collect()}
     finally:
         one.unpersist()
     return Lexicon(weights_of(toxic, clean, positive, totals.get(0, 0)))
 
 
-def weights_of(toxic: dict[str, int], clean: dict[str, int], positive: int, negative: int, entries: int = ENTRIES) -> dict[str, float]:
+def weights_of(toxic: dict[str, int], clean: dict[str, int], positive: int, negative: int) -> dict[str, float]:
     """Log odds of the entries that mark toxic documents beyond chance; a longer entry adds nothing to a shorter one as good."""
     base = positive / max(1, positive + negative)
     chosen: dict[str, float] = {}  # shorter entries come first
@@ -161,9 +163,8 @@ def weights_of(toxic: dict[str, int], clean: dict[str, int], positive: int, nega
         if odds < 2.0 or any(chosen.get(entry[:k], 0.0) >= odds - 0.5 for k in range(5, len(entry))):
             continue
         chosen[entry] = odds
-    best = sorted(chosen, key=lambda x: (-chosen[x] * toxic[x], x))[:entries]
     # an entry of few documents is weaker evidence than one of many
-    found = {x: chosen[x] / 6.0 * toxic[x] / (toxic[x] + 0.01 * positive) for x in best}
+    found = {x: odds / 6.0 * toxic[x] / (toxic[x] + 0.01 * positive) for x, odds in chosen.items()}
     seeds = {e: w for e, w in Lexicon().weights.items() if clean.get(e, 0) <= 0.1 * toxic.get(e, 1)}
     return seeds | found
 
