@@ -3,9 +3,11 @@
 ``edge_costs`` is the plain form, one string at a time with a cost for every edge: the
 reference of the tests and of ``explain_matrix``. ``BatchRepair`` is the one that runs: costs
 by state, a batch of strings at once, each state a contiguous row of the batch, and rounds of
-insertion until nothing changes. Strings are sorted by length, so those that have ended are
-cut off by a slice. Costs take 16 bits where a batch's longest string allows it, else 32. Both
-restore the cheapest word and its script.
+insertion until nothing changes, each over the states that the last one can have changed.
+Strings are sorted by length, so those that have ended are cut off by a slice. The pruned form
+works on fewer states in the first rows: those that so few items and insertions can reach.
+Costs take 16 bits where a batch's longest string allows it, else 32. Both restore the cheapest
+word and its script.
 
 Order of ties: keep, substitute, delete, insert; then the smaller predecessor; then the
 smaller final state.
@@ -13,6 +15,7 @@ smaller final state.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
 from heapq import heapify, heappop, heappush
 
 import numpy as np
@@ -62,6 +65,42 @@ def edge_distance(text, automaton: Automaton, pruned: bool = False) -> int:
     return min(ends + ([row[0]] if 0 in automaton.finals else []), default=INFINITE)
 
 
+def gathered(values: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """values[s : s + n] for every start and length, end to end."""
+    total = int(lengths.sum())
+    return values[np.repeat(starts - (np.cumsum(lengths) - lengths), lengths) + np.arange(total)]
+
+
+@dataclass
+class Scripts:
+    """Edit scripts end to end: operation, position and state of each step; a string without a repair has none."""
+
+    op: np.ndarray
+    at: np.ndarray
+    to: np.ndarray
+    lengths: np.ndarray
+    missing: np.ndarray
+
+    @staticmethod
+    def joined(parts: list[Scripts], order: np.ndarray) -> Scripts:
+        """The scripts of all parts, script k of them going to place order[k]."""
+        if not parts:
+            none = np.zeros(0, np.int64)
+            return Scripts(none.astype(np.int8), none, none, none, none.astype(bool))
+        op, at, to, lengths, missing = (np.concatenate([getattr(p, f) for p in parts]) for f in ("op", "at", "to", "lengths", "missing"))
+        back, starts = np.argsort(order), np.cumsum(lengths) - lengths
+        return Scripts(*(gathered(x, starts[back], lengths[back]) for x in (op, at, to)), lengths[back], missing[back])
+
+    @property
+    def owner(self) -> np.ndarray:
+        return np.repeat(np.arange(len(self.lengths)), self.lengths)
+
+    def tuples(self) -> list:
+        """Each script as a list of (op, position, state); None without a repair."""
+        steps, ends = list(zip(self.op.tolist(), self.at.tolist(), self.to.tolist())), np.cumsum(self.lengths).tolist()
+        return [None if m else steps[e - n : e] for e, n, m in zip(ends, self.lengths.tolist(), self.missing.tolist())]
+
+
 class BatchRepair:
     """Repair batches of strings; ``cells`` bounds the back-pointers held at once."""
 
@@ -69,45 +108,69 @@ class BatchRepair:
         self.automaton, self.most = automaton, cells
         self.letters = {c: k for k, c in enumerate(automaton.alphabet)}
         q, m = automaton.states, len(self.letters)
-        self.accepts = np.zeros((q, m + 1), bool)
+        accepts = np.zeros((q, m + 1), bool)
         for s in range(1, q):
             own = automaton.symbols[s].accepts
-            self.accepts[s] = True if own is None else [c in own for c in automaton.alphabet] + [False]
+            accepts[s] = True if own is None else [c in own for c in automaton.alphabet] + [False]
+        # states that accept the same letters share a row of misses, states with the same predecessors a row of bests
+        self.misses, self.kind = np.unique(~accepts, axis=0, return_inverse=True)
+        self.kind = self.kind.reshape(-1)
         self.depth = np.array(automaton.depth, np.int32)
         self.emit = ["", *(s.emit for s in automaton.symbols[1:])]
+        highest = max(map(ord, self.letters), default=0)
+        self.by_point = np.full(highest + 2, m, np.int16)
+        for c, k in self.letters.items():
+            self.by_point[ord(c)] = k
+        self.deepest = max((d for d in automaton.depth if d < INFINITE), default=0)
+        self._plans: dict[int, tuple] = {}
 
     def codes(self, texts: list) -> np.ndarray:
         """Items of texts, one column per text; the last code is for what no state knows."""
-        longest, other = max(map(len, texts), default=0), len(self.letters)
-        out = np.full((longest, len(texts)), other, np.int16)
-        known = self.letters.get
-        for k, text in enumerate(texts):
-            out[: len(text), k] = [known(c, other) for c in text]
+        length = np.array([len(t) for t in texts], np.int64)
+        points = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
+        out = np.full((int(length.max(initial=0)), len(texts)), len(self.letters), np.int16)
+        place = np.arange(len(points)) - np.repeat(np.cumsum(length) - length, length)
+        out[place, np.repeat(np.arange(len(texts)), length)] = self.by_point[np.minimum(points, len(self.by_point) - 1)]
         return out
 
     def distances(self, texts: list, pruned: bool = False, max_cost: int | None = None) -> np.ndarray:
         return self._in_groups(texts, pruned, max_cost, False)[0]
 
-    def repairs(self, texts: list, pruned: bool = False, max_cost: int | None = None) -> tuple[np.ndarray, list]:
-        """Costs (INFINITE: no repair), and scripts: lists of (op, position, state)."""
+    def scripts(self, texts: list, pruned: bool = False, max_cost: int | None = None) -> tuple[np.ndarray, Scripts]:
+        """Costs (INFINITE: no repair) and scripts."""
         return self._in_groups(texts, pruned, max_cost, True)
 
+    def repairs(self, texts: list, pruned: bool = False, max_cost: int | None = None) -> tuple[np.ndarray, list]:
+        """Costs, and scripts as lists of (op, position, state)."""
+        cost, found = self.scripts(texts, pruned, max_cost)
+        return cost, found.tuples()
+
     def _in_groups(self, texts, pruned, max_cost, trace):
-        cost, scripts = np.full(len(texts), INFINITE, np.int32), [None] * len(texts)
-        order = sorted(range(len(texts)), key=lambda k: -len(texts[k]))
-        guarded = [k for k in order if pruned and len(texts[k]) >= self.automaton.max_tail_depth]
-        for group, cut in ((guarded, True), ([k for k in order if not (pruned and len(texts[k]) >= self.automaton.max_tail_depth)], False)):
+        cost, parts, placed = np.full(len(texts), INFINITE, np.int32), [], []
+        sizes = np.array([len(t) for t in texts], np.int64)
+        order = np.argsort(-sizes, kind="stable")
+        guarded = sizes[order] >= self.automaton.max_tail_depth if pruned else np.zeros(len(order), bool)
+        for group, cut in ((order[guarded], True), (order[~guarded], False)):
             at = 0
             while at < len(group):
-                width = (len(texts[group[at]]) + 1) * self.automaton.states if trace else 8 * self.automaton.states
+                width = (int(sizes[group[at]]) + 1) * self.automaton.states if trace else 8 * self.automaton.states
                 some = group[at : at + max(1, min(4096, self.most // width))]
                 at += len(some)
-                own, found = self._run([texts[k] for k in some], cut, max_cost, trace)
-                cost[some] = own
+                cost[some], found = self._run([texts[k] for k in some], cut, max_cost, trace)
                 if trace:
-                    for k, script in zip(some, found):
-                        scripts[k] = script
-        return cost, scripts
+                    parts.append(found)
+                    placed.append(some)
+        return cost, Scripts.joined(parts, np.concatenate(placed) if placed else np.zeros(0, np.int64)) if trace else None
+
+    def _plan(self, i: int | None) -> tuple:
+        """Predecessors of each state, the distinct lists of them, and the states after each: all, or those of the pruned row of i items."""
+        limit = self.deepest if i is None else min(i + 1, self.deepest)
+        if limit not in self._plans:
+            into = {s: ps for s in range(1, self.automaton.states) if (ps := tuple(p for p in self.automaton.preds[s] if self.depth[p] <= limit))}
+            after = {p: [s for s in into if p in into[s]] for p in range(self.automaton.states)}
+            idle = [s for s in range(1, self.automaton.states) if s not in into]
+            self._plans[limit] = into, sorted({ps for ps in into.values() if len(ps) > 1}), after, idle
+        return self._plans[limit]
 
     def _run(self, texts, pruned, max_cost, trace):
         a, n = self.automaton, len(texts)
@@ -115,7 +178,7 @@ class BatchRepair:
         codes = self.codes(texts)
         q, finals = a.states, list(a.finals)
         # no cost is above the items and a state's depth: short strings do with half the width
-        reach = int(length.max(initial=0)) + int(self.depth[self.depth < INFINITE].max()) + 1
+        reach = int(length.max(initial=0)) + self.deepest + 1
         kind, top = (np.int16, 1 << 14) if reach < 1 << 14 else (np.int32, INFINITE)
         first = np.where(self.depth <= 1, self.depth, top) if pruned else np.minimum(self.depth, top)
         cost = np.repeat(first.astype(kind)[:, None], n, axis=1)
@@ -127,7 +190,7 @@ class BatchRepair:
                 preds[0, s] = next((p for p in a.preds[s] if self.depth[p] == self.depth[s] - 1), 0)
         ends = np.full(n, INFINITE, np.int32)
         final = np.zeros(n, np.int16)
-        alive = n
+        alive, misses = n, self.misses.astype(kind)
         for i in range(codes.shape[0] + 1):
             # strings of exactly i items have ended
             now = int(np.searchsorted(-length, -i, side="left"))
@@ -139,70 +202,73 @@ class BatchRepair:
             alive = now
             if not alive:
                 break
-            last, here = cost[:, :alive], codes[i, :alive]
+            into, shared, after, idle = self._plan(i if pruned else None)
+            last, miss = cost[:, :alive], misses[:, codes[i, :alive]]
             cost = np.empty_like(last)
             cost[0] = last[0] + 1
+            cost[idle] = top
             if trace:
                 ops[i + 1, 0, :alive] = DELETE
-            for s in range(1, q):
-                into = [p for p in a.preds[s] if not pruned or self.depth[p] <= i + 1]
-                if not into:
-                    cost[s] = top
-                    continue
-                best, which = last[into[0]], None
-                if trace:
-                    which = np.full(alive, into[0], np.int16)
-                for p in into[1:]:
+            bests = {}
+            for ps in shared:
+                best, which = last[ps[0]], np.full(alive, ps[0], np.int16) if trace else None
+                for p in ps[1:]:
                     if trace:
                         which[last[p] < best] = p
                     best = np.minimum(best, last[p])
-                step = best + ~self.accepts[s][here]
-                drop = last[s] + 1
-                cost[s] = np.minimum(np.minimum(step, drop), top)
+                bests[ps] = best, which
+            for s, ps in into.items():
+                best, which = bests[ps] if len(ps) > 1 else (last[ps[0]], ps[0])
+                step, drop = best + miss[self.kind[s]], last[s] + 1
+                np.minimum(step, drop, out=cost[s])
+                np.minimum(cost[s], top, out=cost[s])
                 if trace:
                     lost = drop < step
-                    ops[i + 1, s, :alive] = np.where(lost, DELETE, np.where(self.accepts[s][here], KEEP, SUBSTITUTE))
-                    preds[i + 1, s, :alive] = np.where(lost, s, which)
-            changed = True
-            while changed:
-                changed = False
-                for s in range(1, q):
-                    for p in a.preds[s]:
-                        if pruned and self.depth[p] > i + 1:
-                            continue
+                    np.copyto(ops[i + 1, s, :alive], np.where(lost, DELETE, miss[self.kind[s]]), casting="unsafe")
+                    np.copyto(preds[i + 1, s, :alive], np.where(lost, s, which), casting="unsafe")
+            todo = into.keys()
+            while todo:
+                changed = set()
+                for s in into:
+                    if s not in todo:
+                        continue
+                    for p in into[s]:
                         more = cost[p] + 1
                         less = more < cost[s]
                         if less.any():
-                            changed = True
-                            cost[s] = np.minimum(cost[s], more)
+                            changed.update(after[s])
+                            np.minimum(cost[s], more, out=cost[s])
                             if trace:
                                 ops[i + 1, s, :alive][less] = INSERT
                                 preds[i + 1, s, :alive][less] = p
+                todo = changed
             if max_cost is not None and (cost.min(axis=0) > max_cost).all():
                 break
         ends[ends >= top] = INFINITE
         if max_cost is not None:
             ends[ends > max_cost] = INFINITE
-        return ends, self._scripts(ops, preds, length, final, ends) if trace else None
+        return ends, self._restored(ops, preds, length, final, ends) if trace else None
 
-    def _scripts(self, ops, preds, length, final, ends):
-        """Walk all strings back at once; step-major buffers, then one list per string."""
+    def _restored(self, ops, preds, length, final, ends) -> Scripts:
+        """Walk all strings back at once, a step of every string at a time."""
         n = len(length)
         row, state, k = length.copy(), final.astype(np.int64), np.arange(n)
-        steps: list[tuple] = []
         idle = ends >= INFINITE
+        steps: list[tuple] = []
         while True:
             live = ~idle & ((row > 0) | (state > 0))
             if not live.any():
                 break
             op, before = ops[row, state, k], preds[row, state, k].astype(np.int64)
-            steps.append((np.where(live, op, -1), row.copy(), state.copy()))
+            steps.append((np.where(live, op, -1).astype(np.int8), row.copy(), state.copy()))
             state = np.where(live, np.where(op == DELETE, state, before), state)
             row = np.where(live & (op != INSERT), row - 1, row)
         if not steps:
-            return [None if x else [] for x in idle]
+            none = np.zeros(0, np.int64)
+            return Scripts(none.astype(np.int8), none, none, np.zeros(n, np.int64), idle)
         op, at, to = (np.stack(x)[::-1].T for x in zip(*steps))
-        return [None if idle[j] else [(int(o), int(r), int(s)) for o, r, s in zip(op[j], at[j], to[j]) if o >= 0] for j in range(n)]
+        taken = op >= 0
+        return Scripts(op[taken], at[taken], to[taken], taken.sum(axis=1), idle)
 
     def apply(self, text, script) -> str:
         """The repaired string of a script."""

@@ -1,7 +1,8 @@
 """Structural repair of a column: the closest conforming string, its cost and the edit script.
 
-Conforming strings are recognised in the JVM and pass the kernel by; the others go through
-it in Arrow batches. With ``dedup`` each different dirty string is repaired once.
+Conforming strings are recognised in the JVM, where their scripts are made too; only the
+others, and no other column, go through the kernel in Arrow batches. With ``dedup`` each
+different dirty string is repaired once.
 """
 
 from __future__ import annotations
@@ -9,17 +10,17 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.automaton import INFINITE, Automaton, conforms
-from .kernels import DELETE, INSERT, KEEP, OPS, BatchRepair, edge_costs
+from .kernels import DELETE, INSERT, KEEP, OPS, BatchRepair, Scripts, edge_costs
 
 SCRIPT = "array<struct<op:string,pos:int,sym:string,old:string,new:string>>"
-#: Largest automaton for which the expression kernel is worth its interpretation.
-NATIVE_STATES = 24
+#: Largest automaton that kernel="auto" leaves to the expression kernel: beyond it, its interpretation costs more than Arrow.
+NATIVE_STATES = 8
 ALGORITHMS = ("exact", "pruned")
 
 
@@ -32,19 +33,24 @@ def _check(algorithm: str) -> bool:
 def pattern_distance(col: Column | str, automaton: Automaton, algorithm: str = "exact", kernel: str = "arrow", max_cost: int | None = None) -> Column:
     """Edits from a string to the closest word; null for null, and where no word is within max_cost."""
     pruned = _check(algorithm)
-    if kernel == "native" and not pruned and max_cost is None:
+    if kernel not in ("arrow", "native", "auto"):
+        raise ValueError(f"kernel is arrow, native or auto, not {kernel!r}")
+    plain = not pruned and max_cost is None
+    if plain and (kernel == "native" or kernel == "auto" and automaton.states <= NATIVE_STATES):
         return native_distance(col, automaton)
 
-    @F.pandas_udf("int")
-    def distance(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.arrow_udf("int")
+    def distance(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         repair = BatchRepair(automaton)
         for texts in batches:
-            given = texts.notna().to_numpy()
-            cost = np.full(len(texts), INFINITE)
-            cost[given] = repair.distances(texts[given].tolist(), pruned, max_cost)
-            yield pd.Series(cost).where(cost < INFINITE).astype("Int32")
+            given = np.flatnonzero(texts.is_valid().to_numpy(zero_copy_only=False))
+            cost = np.full(len(texts), INFINITE, np.int32)
+            cost[given] = repair.distances(texts.take(pa.array(given)).to_pylist(), pruned, max_cost)
+            yield pa.array(cost, mask=cost >= INFINITE)
 
-    return distance(col)
+    col = F.col(col) if isinstance(col, str) else col
+    fine = conforms(col, automaton)
+    return F.when(fine, F.lit(0)).otherwise(distance(F.when(~fine, col)))
 
 
 def native_distance(col: Column | str, automaton: Automaton) -> Column:
@@ -79,23 +85,36 @@ def prunable(col: Column | str, automaton: Automaton) -> Column:
     return F.length(col) >= automaton.max_tail_depth
 
 
-def script_arrays(texts: list, scripts: list, repair: BatchRepair) -> pa.Array:
-    """Scripts as an Arrow list of structs."""
-    ops, pos, sym, old, new, ends, nulls = [], [], [], [], [], [0], []
-    for text, script in zip(texts, scripts):
-        for o, r, s in script or ():
-            before = text[r - 1] if o != INSERT else None
-            after = None if o == DELETE else before if o == KEEP else repair.emit[s]
-            ops.append(OPS[o])
-            pos.append(r)
-            sym.append(None if o == DELETE else before if o == KEEP else repair.emit[s])
-            old.append(before)
-            new.append(after)
-        ends.append(len(ops))
-        nulls.append(script is None)
-    parts = [pa.array(ops, pa.string()), pa.array(pos, pa.int32()), *(pa.array(x, pa.string()) for x in (sym, old, new))]
-    structs = pa.StructArray.from_arrays(parts, names=["op", "pos", "sym", "old", "new"])
-    return pa.ListArray.from_arrays(pa.array([None if n else e for e, n in zip(ends, nulls + [False])], pa.int32()), structs)
+def letters_of(texts: list) -> tuple[np.ndarray, list[str]]:
+    """The letters of texts end to end as codes, and the letters that codes name."""
+    points, codes = np.unique(np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32), return_inverse=True)
+    return codes.reshape(-1).astype(np.int64), [chr(p) for p in points]
+
+
+def script_arrays(texts: list, scripts: Scripts, repair: BatchRepair) -> tuple[pa.Array, pa.Array]:
+    """Repaired strings, and scripts as lists of structs, built from whole columns of steps."""
+    codes, names = letters_of(texts)
+    sizes = np.array([len(t) for t in texts], np.int64)
+    starts, owner = np.cumsum(sizes) - sizes, scripts.owner
+    known = pa.array(names + repair.emit, pa.string())
+    inserted, kept, dropped = (scripts.op == x for x in (INSERT, KEEP, DELETE))
+    old = np.where(inserted, 0, codes[np.minimum((starts[owner] + scripts.at - 1), max(0, len(codes) - 1))] if len(codes) else 0)
+    new = np.where(kept, old, len(names) + scripts.to)
+    named = lambda x, none: known.take(pa.array(x, mask=none))
+    after = named(new, dropped)
+    steps = pa.StructArray.from_arrays([pa.array(list(OPS), pa.string()).take(pa.array(scripts.op)), pa.array(scripts.at, pa.int32()), after, named(old, inserted), after], names=["op", "pos", "sym", "old", "new"])
+    ends = np.concatenate([[0], np.cumsum(scripts.lengths)])
+    stays = np.concatenate([[0], np.cumsum(~dropped)])[ends]
+    none = pa.array(np.append(scripts.missing, False))
+    lists = pa.ListArray.from_arrays(pc.if_else(none, None, pa.array(ends, pa.int32())), steps)
+    words = pa.ListArray.from_arrays(pc.if_else(none, None, pa.array(stays, pa.int32())), after.filter(pa.array(~dropped)))
+    return pc.binary_join(words, ""), lists
+
+
+def kept_script(col: Column) -> Column:
+    """The script of a string that stays as it is."""
+    step = lambda c, i: F.struct(F.lit("N").alias("op"), (i + 1).alias("pos"), c.alias("sym"), c.alias("old"), c.alias("new"))
+    return F.transform(F.filter(F.split(col, ""), lambda c: c != ""), step)
 
 
 def mend_structure(df: DataFrame, col: str, automaton: Automaton, algorithm: str = "exact", max_cost: int | None = None, script: bool = True, dedup: bool = False, partitions: int | None = None) -> DataFrame:
@@ -112,35 +131,29 @@ def mend_structure(df: DataFrame, col: str, automaton: Automaton, algorithm: str
         return joined.withColumn("status", F.coalesce("status", F.lit("null_input"))).select(*df.columns, *[c for c in each.columns if c != col])
     if partitions:
         df = df.repartition(partitions, F.xxhash64(col, *[c for c in df.columns if c != col and dict(df.dtypes)[c] in ("bigint", "int")]))
-    source = df.withColumn("_ok", conforms(col, automaton))
-    extra = "repaired string, cost int, status string" + (f", script {SCRIPT}" if script else "")
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
+    found = "repaired string, cost int" + (f", script {SCRIPT}" if script else "")
+    names = [x.split()[0] for x in ("repaired", "cost", "script")[: 2 + script]]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    @F.arrow_udf(f"struct<{', '.join(f.replace(' ', ':', 1) for f in found.split(', ', 2))}>")
+    def mend(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         repair = BatchRepair(automaton)
-        for batch in batches:
-            texts, fine = batch.column(col).to_pylist(), batch.column("_ok").to_pylist()
-            dirty = [k for k, (t, ok) in enumerate(zip(texts, fine)) if t is not None and not ok]
-            some = [texts[k] for k in dirty]
-            repaired, cost = list(texts), [None if t is None else 0 for t in texts]
-            status = ["null_input" if t is None else "conform" for t in texts]
-            scripts: list = [None if t is None else [(KEEP, r, 0) for r in range(1, len(t) + 1)] for t in texts] if script else []
-            own, found = repair.repairs(some, pruned, max_cost)
-            for k, text, c, s in zip(dirty, some, own.tolist(), found):
-                done = s is not None
-                repaired[k], cost[k] = (repair.apply(text, s), c) if done else (None, None)
-                status[k] = "repaired" if done else "unrepairable"
-                if script:
-                    scripts[k] = s
-            columns = [batch.column(k) for k in range(batch.num_columns) if batch.schema.names[k] != "_ok"]
-            columns += [pa.array(repaired, pa.string()), pa.array(cost, pa.int32()), pa.array(status, pa.string())]
-            if script:
-                columns.append(script_arrays(texts, scripts, repair))
-            names = [x for x in batch.schema.names if x != "_ok"] + ["repaired", "cost", "status"] + ["script"] * script
-            yield pa.RecordBatch.from_arrays(columns, names=names)
-
-    return source.mapInArrow(run, f"{fields}, {extra}")
-
+        for texts in batches:
+            dirty = np.flatnonzero(texts.is_valid().to_numpy(zero_copy_only=False))
+            some = texts.take(pa.array(dirty)).to_pylist()
+            cost, scripts = repair.scripts(some, pruned, max_cost)
+            repaired, steps = script_arrays(some, scripts, repair)
+            own = pa.StructArray.from_arrays([repaired, pa.array(cost, pa.int32(), mask=scripts.missing), *[steps] * script], names=names)
+            place = np.zeros(len(texts), np.int64)
+            place[dirty] = np.arange(len(dirty))
+            yield own.take(pa.array(place, mask=~texts.is_valid().to_numpy(zero_copy_only=False)))
+
+    text, fine = F.col(col), conforms(col, automaton)
+    once = df.withColumn("_mended", mend.asNondeterministic()(F.when(~fine, text)))
+    status = F.when(text.isNull(), "null_input").when(fine, "conform").when(F.col("_mended.cost").isNull(), "unrepairable").otherwise("repaired")
+    out = {"repaired": F.when(fine, text).otherwise(F.col("_mended.repaired")), "cost": F.when(fine, F.lit(0)).otherwise(F.col("_mended.cost")), "status": status}
+    if script:
+        out["script"] = F.when(fine, kept_script(text)).otherwise(F.col("_mended.script"))
+    return once.withColumns(out).drop("_mended")
 
 
 def apply_script(text: Column | str, script: Column | str) -> Column:
@@ -169,7 +182,3 @@ def explain_matrix(spark: SparkSession, text, automaton: Automaton, pruned: bool
     rows = [(i, k - 1, None if c >= INFINITE else c) for i, row in enumerate(edge_costs(text, automaton, pruned)) for k, c in enumerate(row)]
     return spark.createDataFrame(rows, "i int, edge int, cost int")
 
-
-def split_conforming(df: DataFrame, col: str, automaton: Automaton) -> tuple[DataFrame, DataFrame]:
-    ok = conforms(col, automaton)
-    return df.filter(ok), df.filter(~ok)

@@ -23,6 +23,11 @@ def draw_int(key: int, place: int, seed: int) -> int:
     return (((key % M) * 48271 + place * 16807 + seed) % M * 48271 + 12345) % M
 
 
+def once(value: Column) -> Column:
+    """value as it is, but worked out one time: a filter on it is not pushed below, where all draws would be made again."""
+    return F.when(F.monotonically_increasing_id() >= 0, value)
+
+
 def corrupt(df: DataFrame, key: str, col: str, mu: float, types: str = "LRD", alphabet: str = "abcdefghijklmnopqrstuvwxyz", seed: int = 1, out: str = "s_e") -> DataFrame:
     """Add ``out``: col with each place hit with probability mu by a loss (L), a redundancy (R) or a displacement (D)."""
     if not types or set(types) - set("LRD"):
@@ -41,7 +46,8 @@ def corrupt(df: DataFrame, key: str, col: str, mu: float, types: str = "LRD", al
         changed = F.when(kind == "R", F.concat(letter(pick % n), own)).when(last, own).when(kind == "L", "").otherwise(letter(other))
         return F.when(hit, changed).otherwise(own)
 
-    return df.withColumn(out, F.when(text.isNotNull(), F.array_join(F.transform(F.sequence(F.lit(0), F.length(text)), at), "")))
+    damaged = F.when(text.isNotNull(), F.array_join(F.transform(F.sequence(F.lit(0), F.length(text)), at), ""))
+    return df.withColumn(out, once(damaged))
 
 
 def corrupt_values(df: DataFrame, key: str, col: str, mu: float, unknown: str = "?#", seed: int = 11, out: str = "value_e") -> DataFrame:
