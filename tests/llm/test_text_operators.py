@@ -1,8 +1,11 @@
 """Packing, licenses, token counts, chat and toxicity against plain versions of themselves."""
 
 import hashlib
+import math
 import re
+import time
 import zlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -106,35 +109,66 @@ def test_licenses(spark, data, edge_docs, no_docs, texts):
     for r in licenses.scan(df, licenses.template_counts(df)).collect():
         want = plain_license(tricky[r["doc_id"]])
         assert tuple(r)[1:7] == want[:6] and abs(r["score"] - want[6]) < 1e-9
+        low = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", tricky[r["doc_id"]].lower())
+        assert all(x["containment"] >= licenses.CONTAINMENT and 0 <= x["first"] <= x["last"] < len(low) for x in r["blocks"])
     assert licenses.scan(edge_docs, {}).count() == edge_docs.count() and licenses.scan(no_docs, {}).count() == 0
 
 
+def test_a_text_full_of_license_words_is_read_once(spark):
+    text = "license version software is the permission granted of " * 100_000
+    df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    began = time.perf_counter()
+    row = licenses.scan(df, licenses.template_counts(df)).first()
+    assert row["n_words"] == 800_000 and time.perf_counter() - began < 60
+
+
 # --- op10
 
 
-def plain_count(word, scores, longest):
-    best = [(0.0, 0)]
+def plain_count(word, scores, longest, byte):
+    """Tokens, score and pieces of a word, cut by cut."""
+    best = [(0.0, 0, ())]
     for end, c in enumerate(word, 1):
         width = len(c.encode())
-        options = [(best[end - 1][0] + scores.get(c, tokens.BYTE * width), best[end - 1][1] + (1 if c in scores else width))]
-        options += [(best[a][0] + scores[word[a:end]], best[a][1] + 1) for a in range(max(0, end - longest), end - 1) if word[a:end] in scores]
+        one = best[end - 1]
+        options = [(one[0] + scores[c], one[1] + 1, (*one[2], c)) if c in scores else (one[0] + byte * width, one[1] + width, one[2])]
+        for a in range(end - 2, max(-1, end - longest - 1), -1):
+            if word[a:end] in scores:
+                options.append((best[a][0] + scores[word[a:end]], best[a][1] + 1, (*best[a][2], word[a:end])))
         best.append(max(options, key=lambda x: (x[0], -x[1])))
     return best[-1]
 
 
 def test_token_counts(spark, data, edge_docs, no_docs, texts):
-    scores = tokens.unigram_scores()
-    longest = max(map(len, scores))
+    """All documents, the scores too, against a program word by word."""
+    pieces = tokens.vocabulary()
+    first = tokens.Unigram.by_rank(pieces)
+    words = Counter(w for _, t in texts for w in (t or "").split())
+    plain, uses = dict(zip(pieces, first.scores.tolist())), Counter()
+    for w, n in words.items():
+        for p in plain_count("▁" + w, plain, first.longest, first.byte)[2]:
+            uses[p] += n
+    model = tokens.Unigram.by_use(pieces, np.array([uses[p] for p in pieces], float))
+    docs = spark.read.parquet(f"{data}/documents.parquet")
+    assert np.allclose(tokens.fit(docs).scores, model.scores) and abs(np.exp(model.scores).sum() - 1) < 1e-9
+    plain = dict(zip(pieces, model.scores.tolist()))
+    each = {w: plain_count("▁" + w, plain, model.longest, model.byte) for w in words}
     rows = {r["doc_id"]: r for r in tokens.op10_token_counts(spark, data).collect()}
-    for doc_id, text in texts[:40]:
-        words = text.split()
-        each = [plain_count("▁" + w, scores, longest) for w in words]
-        assert (rows[doc_id]["n_pretokens"], rows[doc_id]["n_distinct"], rows[doc_id]["n_tokens"]) == (len(words), len(set(words)), sum(n for _, n in each))
-        assert abs(rows[doc_id]["score"] - sum(s for s, _ in each)) < 1e-6 * max(1, len(words))
-    small = tokens.ForwardTrie(scores, most=20)
-    large = tokens.ForwardTrie(scores)
-    words = ["▁" + w for _, t in texts[:5] for w in t.split()]
-    assert [small(w) for w in words] == [large(w) for w in words]
+    for doc_id, text in texts:
+        own = (text or "").split()
+        assert (rows[doc_id]["n_pretokens"], rows[doc_id]["n_distinct"], rows[doc_id]["n_tokens"]) == (len(own), len(set(own)), sum(each[w][1] for w in own))
+        assert abs(rows[doc_id]["score"] - sum(each[w][0] for w in own)) < 1e-6 * max(1, len(own))
+
+
+def test_token_counts_of_long_words_and_edges(spark, edge_docs, no_docs):
+    model = tokens.Unigram.by_rank(tokens.vocabulary())
+    words = ["▁" + w for w in ("a", "the", "theology", "日本語", "\U0001f600é", "x" * 63, "international" * 20)]
+    trie = tokens.ForwardTrie(words, model)
+    for k, w in enumerate(words):
+        n, score, pieces = tokens.long_word(w, model)
+        assert trie.count[trie.end[k]] == n and abs(trie.best[trie.end[k]] - score) < 1e-9
+    one = tokens.ForwardTrie(words[-1:], model).uses(np.array([3]))
+    assert {k: int(n) for k, n in enumerate(one) if n} == {k: 3 * n for k, n in Counter(tokens.long_word(words[-1], model)[2]).items()}
     got = tokens.token_counts(edge_docs).collect()
     assert len(got) == edge_docs.count() and all(r["n_tokens"] == 0 for r in got if r["doc_id"] in (2, 3, 4))
     assert tokens.token_counts(no_docs).count() == 0
@@ -208,6 +242,31 @@ def test_toxicity(spark, edge_docs, no_docs):
     assert toxicity.fit(no_docs, known).weights == toxicity.Lexicon().weights == toxicity.fit(edge_docs, known.filter("false")).weights
 
 
+def plain_toxicity(text, lexicon):
+    """Every entry looked up at every place of the folded text."""
+    text = re.sub(r"[!|]+(?![^\W_]|[@$€!|])|(?<![^\W_])(?<![@$€!|])[!|]+", " ", text or "").lower()
+    full = {chr(0xFF41 + k): "abcdefghijklmnopqrstuvwxyz"[k] for k in range(26)}
+    table = str.maketrans(dict(zip(toxicity.LOOKALIKES, toxicity.LATIN)) | full)
+    low = " " + re.sub(r"[\W\d_]+", " ", text.translate(table)) + " "
+    spared = {k for p in lexicon.exceptions for m in re.finditer(f"(?= {p} )", low) for k in range(m.start(), m.start() + len(p) + 1)}
+    mass = 0.0
+    for k in range(len(low)):
+        found = [w for e, w in lexicon.weights.items() if low.startswith(e, k)]
+        if found and k not in spared:
+            mass += max(found)
+    return 0.0 if mass <= 0 else 1 - math.exp(-lexicon.bias * mass / (1 + math.log1p((low.count(" ") - 1) / 1000)))
+
+
+def test_toxicity_equals_a_search_place_by_place(spark, texts, edge_docs):
+    lexicon = toxicity.Lexicon(toxicity.Lexicon().weights | {" wor": 0.3, " trash ": 0.5, " clown ": 0.4, " mor": 0.2})
+    tricky = ["You idiot.", "You idiot!", "moron!!", "pathetic! loser!", "!diot", "id!ot", "m0r0n", "a trash can, trash", "the circus clown fish clown", "ｉｄｉｏｔ", "", None, "id|ot|", "idiot!idiot"]
+    rows = [*[(k, t) for k, t in texts if len(t) < 4_000], *[(10**6 + k, t) for k, t in enumerate(tricky)]]
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(spark.createDataFrame(rows, "doc_id long, text string"), lexicon).collect()}
+    for k, t in rows:
+        assert abs(got[k] - plain_toxicity(t, lexicon)) < 1e-9, t
+    assert all(got[10**6 + k] > 0.3 for k in (0, 1, 2, 3, 5, 6, 9, 13))
+
+
 def test_exceptions_and_overlaps():
     lexicon = toxicity.Lexicon({" trash ": 1.0, " tra": 0.5, " idiot ": 2.0})
     a = lexicon.automaton()
