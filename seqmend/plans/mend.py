@@ -4,13 +4,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.automaton import compile_pattern
+from ..functions.automaton import Automaton, compile_pattern
+from ..functions.lexer import TokenType, encoded
 from ..operators.rules import best_rule, fp_rules, to_items
 from ..operators.structural import mend_structure
-from ..operators.values import choose_value, nearest_value
+from ..operators.values import METHODS, choose_value, nearest_value
 
 
 @dataclass(frozen=True)
@@ -56,3 +57,104 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
         value = choose_value(F.col(f"op_{f.name}"), F.col(f.name), nearest_value(f.name, list(f.values)), F.col("rule_value"), F.col("rule_confidence"), method=method)
         out = ruled.withColumn(f"fixed_{f.name}", value).drop("rule_value", "rule_confidence", "_c")
     return out.drop("_s", "_items", "repaired", "status", "script")
+
+
+# --- records as lists of tokens, which may repeat
+
+#: Rules go into the plan as literals; a set of more is an error, not a cut: raise the support or mine fewer tokens.
+MOST_RULES = 5_000
+FALLBACKS = ("null", "mode", "error")
+
+
+def _named(types: list[TokenType], sym: Column) -> Column:
+    """Name of a token that has a closed set of several values; null for others."""
+    name = F.lit(None).cast("string")
+    for t in types:
+        if t.values is not None and len(t.values) > 1:
+            name = F.when(sym == t.letter, t.name).otherwise(name)
+    return name
+
+
+def _context(tokens: Column, at: Column, types: list[TokenType], near: int) -> Column:
+    """Items "name=text" of the known tokens up to ``near`` places before or after place ``at`` (from 0), without its own."""
+    first = F.greatest(at - near, F.lit(0))
+    around = F.slice(tokens, first + 1, at + near - first + 1)
+    items = F.transform(around, lambda t, k: F.when((first + k != at) & t["text"].isNotNull(), F.concat(_named(types, t["sym"]), F.lit("="), t["text"])))
+    return F.array_distinct(F.array_compact(items))
+
+
+def token_items(df: DataFrame, tokens: str, types: list[TokenType], targets: list[str], near: int) -> DataFrame:
+    """Item sets to mine: one row for each token of a target's name, with the items around it and its own."""
+    rows = df.select(tokens, F.posexplode(tokens).alias("_at", "_t"))
+    own = rows.withColumn("_name", _named(types, F.col("_t.sym"))).filter(F.col("_name").isin(targets))
+    mine = F.array(F.concat("_name", F.lit("="), F.col("_t.text")))
+    return own.select(F.array_distinct(F.concat(mine, _context(F.col(tokens), F.col("_at"), types, near))).alias("items"))
+
+
+def packed_rules(rules: DataFrame, types: list[TokenType]) -> dict[str, Column]:
+    """Per token name a literal array of (a, v, c): antecedent, value and confidence, the surest rule first."""
+    order = [F.desc("confidence"), F.desc("support"), F.size("antecedent"), "consequent"]
+    rows = rules.orderBy(*order).limit(MOST_RULES + 1).collect()
+    if len(rows) > MOST_RULES:
+        raise ValueError(f"more than {MOST_RULES} rules: raise the support or mine fewer tokens")
+    out = {}
+    for t in types:
+        own = [r for r in rows if r["token"] == t.name and (t.values is None or r["consequent"].split("=", 1)[1] in t.values)]
+        if own:
+            each = [F.struct(F.array(*map(F.lit, r["antecedent"])).alias("a"), F.lit(r["consequent"].split("=", 1)[1]).alias("v"), F.lit(float(r["confidence"])).alias("c")) for r in own]
+            out[t.name] = F.array(*each)
+    return out
+
+
+def modes(df: DataFrame, tokens: str, types: list[TokenType]) -> dict[str, str]:
+    """The commonest text of each type with a closed set, the smaller one on ties: a row for each type."""
+    rows = df.select(F.explode(tokens).alias("t")).select(_named(types, F.col("t.sym")).alias("name"), F.col("t.text").alias("text")).filter("name is not null and text is not null")
+    counts = rows.groupBy("name", "text").agg(F.count(F.lit(1)).alias("n"))
+    return {r["name"]: r["v"] for r in counts.groupBy("name").agg(F.min(F.struct((-F.col("n")).alias("n"), F.col("text").alias("v")))["v"].alias("v")).collect()}
+
+
+def mend_tokens(df: DataFrame, tokens: str, automaton: Automaton, types: list[TokenType], rules: DataFrame | None = None, train_on: DataFrame | None = None, method: str = "combined", fallback: str = "null", near: int = 2, algorithm: str = "exact") -> DataFrame:
+    """Both stages on records of tokens (sym, text), however often a type occurs in them.
+
+    The letters go through structural repair. A token that it replaces gets the nearest value
+    of its type's closed set or the value of the surest rule whose items stand within ``near``
+    places; one that it inserts gets the rule's value, else by ``fallback`` nothing (null), the
+    commonest value (mode), or the query fails (error). A type with one value gets that. Rules
+    come from ``rules`` or are mined around each token of ``train_on``, by default the rows
+    that conform. Returns df with mended (tokens), cost, status and script; no row is shuffled.
+    """
+    if fallback not in FALLBACKS or method not in METHODS:
+        raise ValueError(f"fallback is one of {FALLBACKS}, method one of {METHODS}")
+    closed = [t for t in types if t.values is not None and len(t.values) > 1]
+    clean = train_on if train_on is not None else df.filter(encoded(tokens).rlike(f"^(?:{automaton.regex})\\z"))
+    if rules is None and method != "edit" and closed:
+        rules = fp_rules(token_items(clean, tokens, types, [t.name for t in closed], near))
+    packed = packed_rules(rules, types) if rules is not None and method != "edit" else {}
+    common = modes(clean, tokens, types) if fallback == "mode" else {}
+    out = mend_structure(df.withColumn("_enc", encoded(tokens)), "_enc", automaton, algorithm)
+
+    def given(e: Column) -> Column:
+        text = F.get(F.col(tokens), e["pos"] - 1)["text"]
+        return F.struct(e["op"].alias("op"), e["sym"].alias("sym"), F.when(e["op"] == "N", text).alias("text"), F.when(e["op"] == "S", text).alias("old"))
+
+    steps = F.transform(F.filter("script", lambda e: e["op"] != "D"), given)
+
+    def filled(steps: Column) -> Column:
+        def value(step: Column, at: Column) -> Column:
+            found = step["text"]
+            for t in types:
+                if t.values is not None and len(t.values) == 1:
+                    new = F.lit(t.values[0])
+                else:
+                    rest = F.lit(common[t.name]) if t.name in common else F.raise_error(F.lit(f"no value for {t.name}")).cast("string") if fallback == "error" else F.lit(None).cast("string")
+                    none = F.lit(None).cast("struct<a:array<string>,v:string,c:double>")
+                    rule = F.get(F.filter(packed[t.name], lambda r: F.size(F.array_except(r["a"], _context(steps, at, types, near))) == 0), F.lit(0)) if t.name in packed else none
+                    near_by = nearest_value(step["old"], list(t.values)) if t.values else F.struct(F.lit(None).cast("int").alias("d"), F.lit(None).cast("string").alias("v"))
+                    new = choose_value(step["op"], step["old"], near_by, rule["v"], rule["c"], rest, method)
+                found = F.when((step["op"] != "N") & (step["sym"] == t.letter), new).otherwise(found)
+            return F.struct(step["sym"].alias("sym"), found.alias("text"))
+
+        return F.transform(steps, value)
+
+    mended = F.when(F.col("script").isNotNull(), F.transform(F.array(steps), filled)[0])
+    return out.withColumn("mended", mended).drop("_enc", "repaired")
