@@ -10,11 +10,12 @@ from pyspark.sql import functions as F
 
 from . import oracles as O
 from .functions.automaton import automaton_table, conforms
+from .functions.lexer import encoded, lex, rendered
 from .operators import baselines, rules, values
 from .operators.structural import apply_script, cell_report, explain_matrix, mend_structure, native_distance, pattern_distance
 from .plans import experiments as X
 from .plans import measures
-from .plans.mend import Field, mend_fields
+from .plans.mend import Field, mend_fields, mend_tokens, token_items
 from .sources import records as R
 from .sources.damage import corrupt, corrupt_values, length_group
 
@@ -158,7 +159,7 @@ def pruned_cells(s, d):
     return cell_report(CARRIERS["shipment_rule"][0](s, d), "s_o", R.automaton("shipment_rule"))
 
 
-@query("explain_example")
+@query("explain_example", "SELECT CAST(i AS INTEGER) AS i, CAST(edge AS INTEGER) AS edge, CAST(cost AS INTEGER) AS cost FROM (VALUES (0,-1,0),(0,0,1),(0,1,2),(0,2,4),(0,3,3),(1,-1,1),(1,0,0),(1,1,1),(1,2,3),(1,3,2),(2,-1,2),(2,0,1),(2,1,1),(2,2,2),(2,3,1),(3,-1,3),(3,0,2),(3,1,1),(3,2,1),(3,3,2)) AS t(i, edge, cost)")
 def explain_example(s, d):
     from .functions.automaton import compile_pattern
 
@@ -369,7 +370,11 @@ def nearest_corrupt_value(s, d):
     return corrupt_values(_geo(s, d), "id", "region", 0.3).select("id", near.alias("n")).select("id", F.col("n.d").alias("distance"), F.col("n.v").alias("value"))
 
 
-@query("value_ablation")
+_NEAR = "arg_min(r_name, (levenshtein(region, r_name), r_name))"
+
+
+@query("value_ablation", f"""WITH l AS (SELECT * FROM ({LOST}) WHERE region IS NULL OR region <> truth), n AS (SELECT id, {_NEAR} AS v FROM l CROSS JOIN region WHERE region IS NOT NULL GROUP BY id)
+    SELECT method, CASE WHEN method = 'edit' THEN (SELECT avg(CASE WHEN v = truth THEN 1.0 ELSE 0.0 END) FROM l LEFT JOIN n USING (id)) ELSE 1.0 END AS accuracy FROM (VALUES ('edit'), ('rules'), ('combined')) AS t(method)""")
 def value_ablation(s, d):
     """Share of damaged or lost regions restored by each way of choosing values."""
     rows, near, out = _ruled(s, d).filter("region is null or region != truth"), values.nearest_value("region", list(_region_values(s, d))), None
@@ -381,6 +386,56 @@ def value_ablation(s, d):
     return out
 
 
+_CARD_MODES = f"SELECT lang, arg_min(quality, (-n, quality)) AS v FROM (SELECT lang, quality, count(*) AS n FROM ({CARDS}) GROUP BY 1, 2) GROUP BY 1"
+
+
+@query("value_ablation_card", f"""SELECT method, round(CASE WHEN method = 'edit' THEN (SELECT avg(CASE WHEN quality = '0' THEN 1.0 ELSE 0.0 END) FROM ({CARDS})) ELSE (SELECT avg(CASE WHEN quality = v THEN 1.0 ELSE 0.0 END) FROM ({CARDS}) JOIN ({_CARD_MODES}) USING (lang)) END, 6) AS accuracy
+    FROM (VALUES ('edit'), ('rules'), ('combined')) AS t(method)""")
+def value_ablation_card(s, d):
+    """Every quality unreadable: the nearest value is a tie, the language's rule is right more often than not."""
+    cards = R.document_cards(s, d).withColumn("truth", F.col("quality")).withColumn("bad", F.lit("x"))
+    found = rules.fp_rules(cards.select(rules.to_items(["lang", "quality"]).alias("items")), min_support=0.0001)
+    rows = rules.best_rule(cards.withColumn("context", rules.to_items(["lang"])), "id", "context", found, "quality")
+    near, out = values.nearest_value("bad", ["0", "1"]), None
+    for method in values.METHODS:
+        fixed = values.choose_value(F.lit("S"), F.col("bad"), near, F.col("rule_value"), F.col("rule_confidence"), method=method)
+        one = rows.agg(F.round(F.avg(F.when(fixed == F.col("truth"), 1.0).otherwise(0.0)), 6).alias("accuracy")).select(F.lit(method).alias("method"), "accuracy")
+        out = one if out is None else out.union(one)
+    return out
+
+
+# --- raw records of repeated tokens: lexer and both stages
+
+
+def _bad_routes(s, d):
+    """Raw routes (text) beside the truth: by id, a colon lost, a region unreadable or lost, a segment without its second letter."""
+    p, hit = F.col("pieces"), F.col("id") % 5
+    first = F.size(p) > 4
+    drop = lambda k: F.concat(F.slice(p, 1, k), F.slice(p, k + 2, F.size(p)))
+    swap = lambda k, x: F.concat(F.slice(p, 1, k), F.array(x), F.slice(p, k + 2, F.size(p)))
+    short = F.concat(F.substring(p[1], 1, 1), F.expr("substring(pieces[1], 3)"))
+    bad = F.when(first & (hit == 1), drop(4)).when(first & (hit == 2), swap(5, F.lit("#"))).when(first & (hit == 3), drop(5)).when(hit == 4, swap(1, short)).otherwise(p)
+    return R.routes(s, d).select("id", F.array_join("pieces", "\t").alias("truth"), F.array_join(bad, "\t").alias("text"))
+
+
+@query("lex_route", f"""SELECT id, CASE id % 5 WHEN 1 THEN 'KM[NR;' || rest WHEN 2 THEN 'KM[N:?;' || rest WHEN 3 THEN 'KM[N:;' || rest WHEN 4 THEN 'K?[N:R;' || rest ELSE 'KM[N:R;' || rest END AS letters
+    FROM (SELECT id, repeat('N:R;', CAST(len(o) - 1 AS INTEGER)) || ']' AS rest FROM ({O.ROUTES}))""")
+def lex_route(s, d):
+    return _bad_routes(s, d).select("id", encoded(lex("text", R.route_types(s, d), "\t")).alias("letters"))
+
+
+@query("mend_route", f"""SELECT id, k || chr(9) || m || chr(9) || '[' || chr(9) || array_to_string(list_transform(o, lambda x: x.n || chr(9) || ':' || chr(9) || x.r || chr(9) || ';'), chr(9)) || chr(9) || ']' AS text,
+    CASE WHEN id % 5 = 0 THEN 0 ELSE 1 END AS cost FROM ({O.ROUTES})""")
+def mend_route(s, d):
+    """Lost and unreadable regions come back by the rule that ties them to the nation two places before."""
+    types = R.route_types(s, d)
+    rows = _bad_routes(s, d).withColumn("toks", lex("text", types, "\t"))
+    train = rows.filter(F.col("id") % 5 == 0)
+    mined = rules.fp_rules(token_items(train, "toks", types, ["region"], 2), min_support=0.001)
+    out = mend_tokens(rows.select("id", "toks"), "toks", R.automaton("route"), types, mined)
+    return out.select("id", rendered("mended", "\t", types).alias("text"), "cost")
+
+
 # --- reports, windows and streams
 
 @query("quality_rollup", f"SELECT lang, source, count(*) AS n, CAST(sum(CAST(toxic AS INTEGER)) AS BIGINT) AS toxic FROM ({CARDS}) GROUP BY ROLLUP (lang, source)")
@@ -499,18 +554,25 @@ def stream_state_distance(s, d):
 
 SYNTHETIC = [f"synthetic_{k}" for k in R.SYNTHETIC]
 REAL = list(X.REAL)
+RATES = [*[k / 100 for k in range(1, 11)], 0.2, 0.3, 0.4, 0.5]
 _rounded = lambda df: df.select(*[F.round(c, 6).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes])
 QUERIES |= {
     "w1_size_synthetic": lambda s, d: _rounded(X.sweep_size(s, d, SYNTHETIC, list(range(10_000, 100_001, 10_000)))),
-    "w2_size_real": lambda s, d: _rounded(X.sweep(s, d, X.by_size(REAL, [300, 1_300, 2_300, 3_300]))),
-    "w3_damage_synthetic": lambda s, d: _rounded(X.sweep(s, d, X.by_damage(SYNTHETIC[1:], [0.01, 0.03, 0.05, 0.1, 0.2, 0.5]))),
-    "w4_damage_real": lambda s, d: _rounded(X.sweep(s, d, X.by_damage(REAL, [0.01, 0.05, 0.1]))),
+    "w2_size_real": lambda s, d: _rounded(X.sweep(s, d, X.by_size(REAL, list(range(300, 3_301, 300))))),
+    "w3_damage_synthetic": lambda s, d: _rounded(X.sweep_damage(s, d, SYNTHETIC[1:], RATES)),
+    "w4_damage_real": lambda s, d: _rounded(X.sweep_damage(s, d, REAL, RATES)),
     "w5_bands_damage": lambda s, d: _rounded(X.bands(s, d, X.by_damage(["synthetic_3"], [0.05, 0.2]))),
     "w6_length": lambda s, d: _rounded(X.length_groups(s, d, X.by_length(SYNTHETIC, [10, 30, 50, 70], None), least=2_000)),
     "w7_bands_length": lambda s, d: _rounded(X.bands(s, d, X.by_length(["synthetic_3"], [15, 65]))),
     "w8_types": lambda s, d: _rounded(X.sweep(s, d, X.by_type(SYNTHETIC[1:] + REAL))),
+    "w9_time_size": lambda s, d: X.run_times(s, d, X.by_size(SYNTHETIC, [10_000, 40_000, 70_000, 100_000]) + X.by_size(REAL, [300, 1_300, 2_300, 3_300])),
+    "w10_time_length": lambda s, d: X.run_times(s, d, X.by_length(SYNTHETIC, [5, 15, 30, 45, 60, 70])),
+    "w11_time_damage": lambda s, d: X.run_times(s, d, X.by_damage(SYNTHETIC[1:], [0.01, 0.05, 0.1, 0.2, 0.5])),
+    "w12_time_types": lambda s, d: X.run_times(s, d, X.by_type(SYNTHETIC[1:] + REAL)),
+    "w13_speed_up": lambda s, d: X.speed_up(s, d, SYNTHETIC + REAL),
+    "w17_stage_share": lambda s, d: X.stage_share(s, d, SYNTHETIC + REAL),
     "w13_pruned": lambda s, d: _rounded(X.sweep(s, d, X.by_algorithm(SYNTHETIC + REAL))),
-    "w14_dependencies": lambda s, d: _rounded(X.against_dependencies(s, d, X.by_damage(["shipment_rule", "catalogue", "synthetic_3"], [0.02, 0.1]))),
+    "w14_dependencies": lambda s, d: _rounded(X.against_dependencies(s, d, X.by_damage(REAL + SYNTHETIC, [0.02, 0.1]))),
     "w16_accuracy_model": lambda s, d: _rounded(measures.fit_accuracy_model(X.sweep(s, d, X.by_damage(["synthetic_3"], [0.01, 0.02, 0.04, 0.06, 0.08, 0.1])).withColumnRenamed("mean_length", "length"))),
 }
 

@@ -17,6 +17,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 from heapq import heapify, heappop, heappush
+from time import perf_counter
 
 import numpy as np
 
@@ -123,6 +124,7 @@ class BatchRepair:
             self.by_point[ord(c)] = k
         self.deepest = max((d for d in automaton.depth if d < INFINITE), default=0)
         self._plans: dict[int, tuple] = {}
+        self.walk_s = 0.0  # seconds spent in restoration
 
     def codes(self, texts: list) -> np.ndarray:
         """Items of texts, one column per text; the last code is for what no state knows."""
@@ -247,7 +249,12 @@ class BatchRepair:
         ends[ends >= top] = INFINITE
         if max_cost is not None:
             ends[ends > max_cost] = INFINITE
-        return ends, self._restored(ops, preds, length, final, ends) if trace else None
+        if not trace:
+            return ends, None
+        began = perf_counter()
+        found = self._restored(ops, preds, length, final, ends)
+        self.walk_s += perf_counter() - began
+        return ends, found
 
     def _restored(self, ops, preds, length, final, ends) -> Scripts:
         """Walk all strings back at once, a step of every string at a time."""

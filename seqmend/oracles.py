@@ -79,3 +79,5 @@ SESSIONS = "SELECT user_id * 100 + dayofmonth(ts) AS id, string_agg(CASE WHEN ev
 SHIPMENTS = "SELECT o_orderkey AS id, 'APSYDTZ[' || repeat('O:V;', CAST(n AS INTEGER)) || ']' AS s_o FROM orders JOIN (SELECT l_orderkey, count(*) AS n FROM lineitem GROUP BY 1) ON o_orderkey = l_orderkey"
 CATALOGUE = "SELECT l_orderkey AS id, 'K::NY::' || repeat('T/', CAST(count(DISTINCT p_type) AS INTEGER)) AS s_o FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey"
 GEO = "SELECT c_custkey AS id, c_mktsegment AS segment, n_name AS nation, r_name AS region FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+ROUTES = """SELECT o_orderkey AS id, CAST(o_orderkey AS VARCHAR) AS k, c_mktsegment AS m, list(struct_pack(n := n_name, r := r_name) ORDER BY l_suppkey, n_name, r_name) AS o
+    FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY o_orderkey, c_mktsegment"""

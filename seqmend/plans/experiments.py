@@ -13,7 +13,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.baselines import dependency_only
-from ..operators.structural import mend_structure
+from ..operators.kernels import BatchRepair
+from ..operators.structural import mend_structure, pruned_cells, script_arrays
 from ..sources import records
 from ..sources.damage import corrupt, hash_order, length_group, sample_language, take_m
 from . import measures
@@ -88,6 +89,22 @@ def sweep_size(spark: SparkSession, d: str, carriers: list[str], sizes: list[int
     return out
 
 
+def sweep_damage(spark: SparkSession, d: str, carriers: list[str], mus: list[float], m: int = 2_000) -> DataFrame:
+    """What ``sweep`` gives for every damage rate of every carrier: the true strings are made once and damaged at all rates."""
+    out = None
+    for c in carriers:
+        s = replace(BASE, carrier=c, m=m)
+        alphabet = REAL[c][1] if c in REAL else LETTERS
+        rows = truth(spark, d, s).withColumn("mu", F.explode(F.array(*map(F.lit, mus))))
+        bad = corrupt(rows, "id", "s_o", F.col("mu"), s.types, alphabet, s.seed)
+        done = mend_structure(bad, "s_e", records.automaton(c), script=False).withColumnRenamed("repaired", "s_r")
+        labels = [F.col(x) if x == "mu" else F.lit(getattr(s, x)).alias(x) for x in ("carrier", "m", "mu", "mean_length", "types", "algorithm")]
+        one = measures.accuracy(done, "mu")
+        one = one.select(*labels, *[x for x in one.columns if x != "mu"])
+        out = one if out is None else out.union(one)
+    return out
+
+
 def timed(df: DataFrame) -> float:
     began = time.perf_counter()
     df.write.format("noop").mode("overwrite").save()
@@ -161,3 +178,44 @@ def bands(spark: SparkSession, d: str, settings: list[Setting]) -> DataFrame:
         one = measures.improve_histogram(repaired(spark, d, s)).select(F.lit(s.carrier).alias("carrier"), F.lit(s.mu).alias("mu"), F.lit(s.mean_length).alias("mean_length"), "*")
         out = one if out is None else out.union(one)
     return out
+
+
+def run_times(spark: SparkSession, d: str, settings: list[Setting], runs: int = 1) -> DataFrame:
+    """Wall seconds of each setting's repair as rows: they differ from run to run."""
+    rows = times(spark, d, settings, runs)
+    return spark.createDataFrame([tuple(r.values()) for r in rows], "carrier string, m int, mu double, mean_length int, types string, algorithm string, seconds double, strings_s long")
+
+
+def speed_up(spark: SparkSession, d: str, carriers: list[str], m: int = 2_000, runs: int = 3) -> DataFrame:
+    """Exact against pruned, per carrier: kernel seconds of one core, the time saved, cells skipped, accuracy and improve rate lost."""
+    out = []
+    quality = {(r["carrier"], r["algorithm"]): r for r in sweep(spark, d, by_algorithm(carriers, m)).collect()}
+    for c in carriers:
+        texts, a = [r[0] for r in damaged(spark, d, replace(BASE, carrier=c, m=m)).select("s_e").collect()], records.automaton(c)
+        repair, took = BatchRepair(a), {}
+        for _ in range(runs):
+            for pruned in (False, True):
+                began = time.perf_counter()
+                repair.scripts(texts, pruned)
+                took.setdefault(pruned, []).append(time.perf_counter() - began)
+        exact, pruned = min(took[False]), min(took[True])
+        cells = sum(len(t) for t in texts) * len(a.edges)
+        e, p = quality[c, "exact"], quality[c, "pruned"]
+        out.append((c, exact, pruned, 1 - pruned / exact, sum(pruned_cells(len(t), a) for t in texts) / max(1, cells), e["accuracy"] - p["accuracy"], e["mean_improve_rate"] - p["mean_improve_rate"]))
+    return spark.createDataFrame(out, "carrier string, exact_s double, pruned_s double, saved double, cells_skipped double, accuracy_lost double, improve_lost double")
+
+
+def stage_share(spark: SparkSession, d: str, carriers: list[str], m: int = 2_000) -> DataFrame:
+    """Share of a repair's time, on one core, that the dynamic program takes; the rest is restoring strings and building scripts."""
+    out = []
+    for c in carriers:
+        texts = [r[0] for r in damaged(spark, d, replace(BASE, carrier=c, m=m)).select("s_e").collect()]
+        repair = BatchRepair(records.automaton(c))
+        began = time.perf_counter()
+        _, scripts = repair.scripts(texts)
+        walked = time.perf_counter()
+        script_arrays(texts, scripts, repair)
+        ended = time.perf_counter()
+        whole = ended - began
+        out.append((c, whole, (walked - began - repair.walk_s) / whole, repair.walk_s / whole, (ended - walked) / whole))
+    return spark.createDataFrame(out, "carrier string, seconds double, program double, restoration double, scripts double")

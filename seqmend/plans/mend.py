@@ -76,10 +76,10 @@ def _named(types: list[TokenType], sym: Column) -> Column:
 
 
 def _context(tokens: Column, at: Column, types: list[TokenType], near: int) -> Column:
-    """Items "name=text" of the known tokens up to ``near`` places before or after place ``at`` (from 0), without its own."""
+    """Items "name@offset=text" of the known tokens up to ``near`` places before or after place ``at`` (from 0), without its own."""
     first = F.greatest(at - near, F.lit(0))
     around = F.slice(tokens, first + 1, at + near - first + 1)
-    items = F.transform(around, lambda t, k: F.when((first + k != at) & t["text"].isNotNull(), F.concat(_named(types, t["sym"]), F.lit("="), t["text"])))
+    items = F.transform(around, lambda t, k: F.when((first + k != at) & t["text"].isNotNull(), F.concat(_named(types, t["sym"]), F.lit("@"), (first + k - at).cast("string"), F.lit("="), t["text"])))
     return F.array_distinct(F.array_compact(items))
 
 

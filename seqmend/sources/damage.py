@@ -28,15 +28,16 @@ def once(value: Column) -> Column:
     return F.when(F.monotonically_increasing_id() >= 0, value)
 
 
-def corrupt(df: DataFrame, key: str, col: str, mu: float, types: str = "LRD", alphabet: str = "abcdefghijklmnopqrstuvwxyz", seed: int = 1, out: str = "s_e") -> DataFrame:
-    """Add ``out``: col with each place hit with probability mu by a loss (L), a redundancy (R) or a displacement (D)."""
+def corrupt(df: DataFrame, key: str, col: str, mu: float | Column, types: str = "LRD", alphabet: str = "abcdefghijklmnopqrstuvwxyz", seed: int = 1, out: str = "s_e") -> DataFrame:
+    """Add ``out``: col with each place hit with probability mu, a number or a column, by a loss (L), a redundancy (R) or a displacement (D)."""
     if not types or set(types) - set("LRD"):
         raise ValueError("types are letters of LRD")
     k, text, n = F.col(key), F.col(col), len(alphabet)
+    bar = F.round(mu * 10000).cast("int") if isinstance(mu, Column) else F.lit(int(round(mu * 10000)))
 
     def at(p: Column) -> Column:
         own = F.substring(text, p + 1, F.lit(1))
-        hit = draw(k, p, seed) % 10000 < int(round(mu * 10000))
+        hit = draw(k, p, seed) % 10000 < bar
         kind = F.substring(F.lit(types), (draw(k, p, seed + 1) % len(types) + 1).cast("int"), F.lit(1))
         pick = draw(k, p, seed + 2)
         known = F.position(own, F.lit(alphabet)) if n else F.lit(0)

@@ -5,7 +5,7 @@ import __spark_entry__ as entry_file
 from seqmend import catalogue
 from seqmend.plans import experiments as X
 
-NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance"]
+NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "lex_route", "mend_route", "value_ablation", "value_ablation_card", "explain_example", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance"]
 
 
 @pytest.fixture(scope="module")
@@ -54,6 +54,19 @@ def test_size_and_length_experiments(spark, data):
     assert min(r["length"] for r in groups) <= 5 and max(r["length"] for r in groups) >= 90
 
 
+def test_damage_experiments_make_the_strings_once(spark, data):
+    want = X.sweep(spark, data, X.by_damage(["synthetic_2", "catalogue"], [0.05, 0.3], 400))
+    assert rows(X.sweep_damage(spark, data, ["synthetic_2", "catalogue"], [0.05, 0.3], 400).collect()) == rows(want.collect())
+
+
+def test_time_experiments(spark, data):
+    assert [r["mu"] for r in X.run_times(spark, data, X.by_damage(["synthetic_2"], [0.01, 0.1], 200)).collect()] == [0.01, 0.1]
+    one = X.speed_up(spark, data, ["synthetic_3"], 300, 1).first()
+    assert one["cells_skipped"] > 0 and one["accuracy_lost"] == 0
+    share = X.stage_share(spark, data, ["synthetic_2"], 300).first()
+    assert abs(share["program"] + share["restoration"] + share["scripts"] - 1) < 1e-6
+
+
 def test_nearest_value_join_has_no_limit(spark):
     """A text far from every value gets the nearest all the same, as with the small sets."""
     from seqmend.operators.values import nearest_value, nearest_value_join
