@@ -7,11 +7,14 @@ border is put into several lists: those whose centroid is hardly farther than th
 nearest one and not in the same direction as one already taken. A query looks into the lists whose
 centroid is at most a given ratio farther than its nearest one, and goes on to the next nearest
 ones until the lists taken hold k + 1 different ids: it finds fewer than k rows only where there
-are no more candidates.
+are no more candidates. The number of lists follows from the number of rows, and the number of
+lists that a query may read from the number of lists: both grow with the table.
 
 Equal vectors are one entry with the k + 1 smallest ids: no query needs more of them,
-whatever their number. Equal queries are searched once. Lists larger than ``CHUNK`` are
-searched in parts by different tasks. All rows are indexed; the sample only places the
+whatever their number. Equal queries are searched once. Lists larger than ``CHUNK``, and
+lists that more queries read, are searched in parts by different tasks. The number of lists
+follows from the number of rows, as far as the sample can place centroids, and the number of
+lists that a query may read from the number of lists. All rows are indexed; the sample only places the
 centroids. With one list, or ``probes`` as large as their number and no bound on the ratio,
 the search is exact.
 
@@ -32,9 +35,10 @@ from pyspark.sql import functions as F
 
 from .common import settle, shipped
 
-#: Vectors that place the centroids; part size at which splitting stops; most centroids.
-SAMPLE, PART, CENTROIDS = 50_000, 250, 4_096
-REPLICAS, BORDER_RATIO, PROBES, PROBE_RATIO, CHUNK = 4, 1.2, 128, 2.0, 4_096
+#: Vectors that place the centroids; part size at which splitting stops; most centroids that so many vectors can place; rows of the table for a list.
+SAMPLE, PART, CENTROIDS, LIST_ROWS = 50_000, 250, 4_096, 2_000
+#: A query may read PROBE_SHARE of the lists, LEAST_PROBES at least, as far as the ratio lets it.
+REPLICAS, BORDER_RATIO, LEAST_PROBES, PROBE_SHARE, PROBE_RATIO, CHUNK = 4, 1.2, 128, 0.5, 2.0, 4_096
 
 
 def unit(x: np.ndarray) -> np.ndarray:
@@ -138,14 +142,16 @@ def usable(vectors: DataFrame, dimension: int | None = None) -> DataFrame:
 
 
 def fit(vectors: DataFrame, sample: int = SAMPLE, part: int = PART, centroids: int = CENTROIDS) -> CentroidGraph | None:
-    """Centroids of the rows whose ids hash lowest, ``sample`` of them."""
+    """Centroids of the rows whose ids hash lowest, ``sample`` of them: one for ``part`` of these or for LIST_ROWS rows, whichever are more."""
     rows = usable(vectors).orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("embedding").collect()
     if not rows:
         return None
     sizes = [len(r[0]) for r in rows]
     dimension = max(set(sizes), key=lambda x: (sizes.count(x), x))
     points = unit(np.unique(np.array([r[0] for r in rows if len(r[0]) == dimension], np.float64), axis=0))
-    return CentroidGraph(np.stack(split(points, max(part, -(-len(points) // centroids)), np.random.default_rng(0))))
+    lists = min(centroids, max(1, len(points) // part, vectors.count() // LIST_ROWS if len(rows) == sample else 0))
+    most = max(-(-len(points) // centroids), min(part, len(points) // lists)) if lists > 1 else part
+    return CentroidGraph(np.stack(split(points, max(1, most), np.random.default_rng(0))))
 
 
 def distinct_vectors(rows: DataFrame, k: int) -> DataFrame:
@@ -158,12 +164,13 @@ def distinct_vectors(rows: DataFrame, k: int) -> DataFrame:
     return named.groupBy("entry").agg(F.first("embedding").alias("embedding")).join(ids, "entry").select("entry", "embedding", "ids")
 
 
-def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGraph | None = None, replicas: int = REPLICAS, border: float = BORDER_RATIO, probes: int = PROBES, ratio: float = PROBE_RATIO) -> DataFrame:
+def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGraph | None = None, replicas: int = REPLICAS, border: float = BORDER_RATIO, probes: int | None = None, ratio: float = PROBE_RATIO) -> DataFrame:
     """query_id, rank, vec_id, score: the k candidates of largest cosine for each row of queries, its own id left out."""
     graph = graph or fit(vectors)
     schema = "query_id long, rank int, vec_id long, score double"
     if graph is None:
         return vectors.sparkSession.createDataFrame([], schema)
+    probes = probes or max(LEAST_PROBES, int(np.ceil(PROBE_SHARE * len(graph.centres))))
     dimension, shared = graph.centres.shape[1], shipped(vectors.sparkSession, graph)
 
     def posted(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -206,9 +213,15 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGr
     few = some.groupBy("cell").agg(F.slice(F.array_distinct(F.flatten(F.collect_list("ids"))), 1, k + 1).alias("ids"))
     held = shipped(vectors.sparkSession, {r["cell"]: r["ids"] for r in few.collect()})
     parts = posts.groupBy("cell").agg(F.ceil(F.count(F.lit(1)) / CHUNK).cast("int").alias("parts"))
-    left = posts.join(parts, "cell").withColumn("part", F.pmod(F.xxhash64("entry"), F.col("parts")).cast("int")).select("cell", "part", "embedding", "ids")
-    probed = kinds.mapInPandas(probing, "entry string, embedding array<float>, cell long").join(parts, "cell")
-    right = probed.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("cell", "part", F.col("entry").alias("asked"), F.col("embedding").alias("query"))
+    probed = settle(kinds.mapInPandas(probing, "entry string, embedding array<float>, cell long").select("entry", "cell"), "probes")
+    # lists and the queries that read them are both cut: a task holds CHUNK vectors of either at most
+    turns = probed.groupBy("cell").agg(F.ceil(F.count(F.lit(1)) / CHUNK).cast("int").alias("turns"))
+    cuts = settle(parts.join(turns, "cell"), "cuts")
+    cut = lambda by, into: F.pmod(F.xxhash64(by), F.col(into)).cast("int")
+    each = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    left = posts.join(cuts, "cell").withColumn("part", cut("entry", "parts")).withColumn("turn", each("turns")).select("cell", "part", "turn", "embedding", "ids")
+    asking = probed.join(cuts, "cell").join(kinds, "entry").withColumn("turn", cut("entry", "turns")).withColumn("part", each("parts"))
+    right = asking.select("cell", "part", "turn", F.col("entry").alias("asked"), F.col("embedding").alias("query"))
 
     def compare(candidates: pd.DataFrame, wanted: pd.DataFrame) -> pd.DataFrame:
         columns = ["asked", "vec_id", "score"]
@@ -235,7 +248,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, graph: CentroidGr
             rows += [(name, i, s) for i, s in list(mine.items())[: k + 1]]
         return pd.DataFrame(rows, columns=columns)
 
-    met = left.groupBy("cell", "part").cogroup(right.groupBy("cell", "part")).applyInPandas(compare, "asked string, vec_id long, score double")
+    met = left.groupBy("cell", "part", "turn").cogroup(right.groupBy("cell", "part", "turn")).applyInPandas(compare, "asked string, vec_id long, score double")
     met = met.groupBy("asked", "vec_id").agg(F.max("score").alias("score"))
     order = [F.desc("score"), F.asc("vec_id")]
     top = met.withColumn("_rank", F.row_number().over(Window.partitionBy("asked").orderBy(*order))).filter(F.col("_rank") <= k + 1)
