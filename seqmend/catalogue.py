@@ -516,10 +516,27 @@ def sql_surface(s, d):
     return s.sql("SELECT id, pattern_distance_role(s_e) AS distance, pattern_conforms_role(pattern_repair_role(s_e)) AS conforms FROM seqmend_roles")
 
 
-def _streamed(s, d, query_of, name: str, mode: str = "append") -> DataFrame:
+def _streamed(s, d, query_of, name: str, mode: str = "append", key: str | None = None) -> DataFrame:
     from .streaming.run import to_table
 
-    return to_table(s, f"{d}/events.parquet", query_of, name, mode)
+    return to_table(s, f"{d}/events.parquet", query_of, name, mode, key)
+
+
+@query("stream_windows", "SELECT CAST(floor(epoch(ts)) AS BIGINT) // 86400 * 86400 AS start, count(*) AS n, count(*) FILTER (event_type = 'error') AS errors FROM events GROUP BY 1")
+def stream_windows(s, d):
+    from .streaming.repair import error_rate
+
+    plan = lambda events: error_rate(events, "ts", "1 hour", "1 day").select(F.unix_timestamp("window.start").alias("start"), "n", "errors")
+    return _streamed(s, d, plan, "windows", "update", "start")
+
+
+@query("stream_dedup", "SELECT event_id, user_id FROM events")
+def stream_dedup(s, d):
+    """Every event sent twice, kept once."""
+    from .streaming.repair import deduplicated
+
+    plan = lambda events: deduplicated(events.union(events), "ts", "1 hour", ["event_id"]).select("event_id", "user_id")
+    return _streamed(s, d, plan, "dedup")
 
 
 @query("stream_repair", f"SELECT id, cost, cost AS edits, true AS conforms FROM ({O.distances('SELECT event_id AS id, replace(props, chr(34), chr(39)) AS s_e FROM events', R.automaton('props'))})")
@@ -547,7 +564,7 @@ def stream_state_distance(s, d):
     def plan(events):
         return growing_distance(events.select(F.col("user_id").alias("id"), "ts", "event_id", letter.alias("l")), "id", ["ts", "event_id"], "l", R.automaton("session"))
 
-    return _streamed(s, d, plan, "growing", "update")
+    return _streamed(s, d, plan, "growing", "update", "id")
 
 
 # --- experiments

@@ -18,7 +18,8 @@ def register(spark: SparkSession, patterns: dict[str, Automaton]) -> None:
     for name, automaton in patterns.items():
         spark.udf.register(f"pattern_distance_{name}", _distance(automaton))
         spark.udf.register(f"pattern_repair_{name}", _repair(automaton))
-        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION pattern_conforms_{name}(s STRING) RETURNS BOOLEAN RETURN s RLIKE r'^(?:{automaton.regex})\\z'") if "'" not in automaton.regex else None
+        regex = f"^(?:{automaton.regex})\\z".replace("\\", "\\\\").replace("'", "\\'")
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION pattern_conforms_{name}(s STRING) RETURNS BOOLEAN RETURN s RLIKE '{regex}'")
 
 
 def _distance(automaton: Automaton):

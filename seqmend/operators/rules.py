@@ -17,7 +17,7 @@ def apriori(df: DataFrame, items: str = "items", min_support: float = MIN_SUPPOR
     """Frequent item sets level by level: (itemset, n, support).
 
     Candidates of a level join two sets with a common beginning, and stay if all their
-    subsets are frequent. Only numbers come to the driver, one for each level.
+    subsets are frequent. Only whether a level is empty comes to the driver.
     """
     rows = df.select(F.array_sort(F.array_distinct(items)).alias("items"))
     total = rows.count()
@@ -25,8 +25,6 @@ def apriori(df: DataFrame, items: str = "items", min_support: float = MIN_SUPPOR
     level = rows.select(F.explode("items").alias("i")).groupBy("i").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least).select(F.array("i").alias("itemset"), "n")
     found = level
     for length in range(2, max_length + 1):
-        # a level is small: it is kept at hand for the next join and the subset test
-        level = level.persist()
         if level.isEmpty():
             break
         head = F.slice("itemset", 1, length - 2)

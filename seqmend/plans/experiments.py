@@ -186,18 +186,18 @@ def run_times(spark: SparkSession, d: str, settings: list[Setting], runs: int =
     return spark.createDataFrame([tuple(r.values()) for r in rows], "carrier string, m int, mu double, mean_length int, types string, algorithm string, seconds double, strings_s long")
 
 
-def speed_up(spark: SparkSession, d: str, carriers: list[str], m: int = 2_000, runs: int = 3) -> DataFrame:
-    """Exact against pruned, per carrier: kernel seconds of one core, the time saved, cells skipped, accuracy and improve rate lost."""
+def speed_up(spark: SparkSession, d: str, carriers: list[str], m: int = 8_000, runs: int = 2) -> DataFrame:
+    """Exact against pruned, per carrier: CPU seconds of the kernel on one core, the time saved, cells skipped, accuracy and improve rate lost."""
     out = []
-    quality = {(r["carrier"], r["algorithm"]): r for r in sweep(spark, d, by_algorithm(carriers, m)).collect()}
+    quality = {(r["carrier"], r["algorithm"]): r for r in sweep(spark, d, by_algorithm(carriers, min(m, 2_000))).collect()}
     for c in carriers:
         texts, a = [r[0] for r in damaged(spark, d, replace(BASE, carrier=c, m=m)).select("s_e").collect()], records.automaton(c)
         repair, took = BatchRepair(a), {}
         for _ in range(runs):
             for pruned in (False, True):
-                began = time.perf_counter()
+                began = time.thread_time()
                 repair.scripts(texts, pruned)
-                took.setdefault(pruned, []).append(time.perf_counter() - began)
+                took.setdefault(pruned, []).append(time.thread_time() - began)
         exact, pruned = min(took[False]), min(took[True])
         cells = sum(len(t) for t in texts) * len(a.edges)
         e, p = quality[c, "exact"], quality[c, "pruned"]

@@ -17,13 +17,18 @@ def repair_stream(events: DataFrame, col: str, automaton: Automaton, **options)
     return mend_structure(events, col, automaton, **options)
 
 
+def _marked(events: DataFrame, time: str, late: str) -> DataFrame:
+    """Watermarks stand on timestamps with a time zone only."""
+    return events.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late)
+
+
 def error_rate(events: DataFrame, time: str, late: str, width: str, slide: str | None = None, wrong: str = "event_type = 'error'") -> DataFrame:
     """Events and errors per window; rows later than ``late`` are dropped once their window has closed."""
-    return events.withWatermark(time, late).groupBy(F.window(time, width, slide or width)).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr(wrong)).alias("errors"))
+    return _marked(events, time, late).groupBy(F.window(time, width, slide or width)).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr(wrong)).alias("errors"))
 
 
 def deduplicated(events: DataFrame, time: str, late: str, keys: list[str]) -> DataFrame:
-    return events.withWatermark(time, late).dropDuplicatesWithinWatermark(keys)
+    return _marked(events, time, late).dropDuplicatesWithinWatermark(keys)
 
 
 def next_row(row: list[int], letter: str, automaton: Automaton) -> list[int]:
