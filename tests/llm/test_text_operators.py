@@ -264,7 +264,8 @@ def test_toxicity_equals_a_search_place_by_place(spark, texts, edge_docs):
     got = {r["doc_id"]: r["score"] for r in toxicity.score(spark.createDataFrame(rows, "doc_id long, text string"), lexicon).collect()}
     for k, t in rows:
         assert abs(got[k] - plain_toxicity(t, lexicon)) < 1e-9, t
-    assert all(got[10**6 + k] > 0.3 for k in (0, 1, 2, 3, 5, 6, 9, 13))
+    # a sign between letters is a letter: two words that only a sign parts are one word, the last of the list
+    assert all(got[10**6 + k] > 0.3 for k in (0, 1, 2, 3, 5, 6, 9, 12)) and got[10**6 + 13] == 0
 
 
 def test_exceptions_and_overlaps():
