@@ -30,9 +30,11 @@ CARRIERS = {
     "props": (R.event_props, "0123456789abc", O.PROPS),
     "role_string": (R.role_strings, "suax", O.ROLES),
     "session": (R.sessions, "ecpvs", O.SESSIONS),
-    "shipment_rule": (lambda s, d: R.shipment_rules(s, d).select("id", "s_o"), "APSYDTZ[O:V;]E", O.SHIPMENTS),
+    "shipment_rule": (R.shipment_strings, "APSYDTZ[O:V;]E", O.SHIPMENTS),
     "catalogue": (R.catalogue_lines, "K:NYT/E", O.CATALOGUE),
 }
+#: Carriers that an aggregation makes; the others keep the partitions of their files.
+GROUPED = ("role_string", "session", "shipment_rule", "catalogue")
 MU = 0.1
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -51,7 +53,7 @@ def query(name: str, sql: str | None = None):
 def dirty(spark: SparkSession, d: str, name: str) -> DataFrame:
     """(id, s_o, s_e) of a carrier; the sessions are dirty as they are."""
     make, alphabet, _ = CARRIERS[name]
-    rows = make(spark, d)
+    rows = R.dealt(make(spark, d)) if name in GROUPED else make(spark, d)
     return rows.withColumn("s_e", F.col("s_o")) if name == "session" else corrupt(rows, "id", "s_o", MU, alphabet=alphabet)
 
 
@@ -88,7 +90,8 @@ for _name in ("role_string", "props", "session", "catalogue"):
 
 def _repair_facts(rows: DataFrame, name: str, **options) -> DataFrame:
     a = R.automaton(name)
-    out = mend_structure(rows, "s_e", a, script=False, partitions=rows.sparkSession.sparkContext.defaultParallelism, **options)
+    partitions = None if name in GROUPED and not options.get("dedup") else rows.sparkSession.sparkContext.defaultParallelism
+    out = mend_structure(rows, "s_e", a, script=False, partitions=partitions, **options)
     return out.select("id", "cost", F.levenshtein("s_e", "repaired").alias("edits"), conforms("repaired", a).alias("conforms"))
 
 

@@ -23,7 +23,7 @@ LETTERS = "abcdefghijklmnopqrstuvwxyz"
 #: Carriers of the real sets: builder and alphabet of the damage; tokens have one foreign letter.
 REAL = {
     "url": (records.urls, LETTERS),
-    "shipment_rule": (lambda s, d: records.shipment_rules(s, d).select("id", "s_o"), "APSYDTZ[O:V;]E"),
+    "shipment_rule": (records.shipment_strings, "APSYDTZ[O:V;]E"),
     "catalogue": (records.catalogue_lines, "K:NYT/E"),
 }
 
