@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 
 from ..functions.automaton import Automaton, compile_pattern
@@ -14,6 +14,10 @@ from ..operators.structural import mend_structure
 from ..operators.values import METHODS, choose_value, nearest_value
 
 
+#: So many rules go into the plan as literals; a larger set is joined (fields) or an error (tokens), never cut.
+MOST_RULES = 5_000
+
+
 @dataclass(frozen=True)
 class Field:
     """A token of a record: its letter in the pattern, its name, and its closed set of values (None: open)."""
@@ -33,7 +37,9 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
 
     The letters of the tokens that are there, unknown values as ``?``, go through structural
     repair; every token it inserts or replaces gets a value. Rules are mined from rows that
-    conform. Returns df with fixed_<name>, cost and the operation op_<name> of each field.
+    conform; up to ``MOST_RULES`` of them are literals of the plan and no row is shuffled, more
+    are joined by the items of a row. Returns df with fixed_<name>, cost and the operation
+    op_<name> of each field.
     """
     pattern = compile_pattern(" ".join(f.letter for f in fields), "token")
     letters = []
@@ -47,13 +53,18 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
     out = mend_structure(shaped, "_s", pattern)
     for f in fields:
         out = out.withColumn(f"op_{f.name}", _entry(f.letter)["op"])
+    ranked = surest_first(rules) if method != "edit" else []
     for f in fields:
         if not f.values:
             out = out.withColumn(f"fixed_{f.name}", F.col(f.name))
             continue
         own = F.array(*[F.concat(F.lit(f"{g.name}="), F.col(g.name)) for g in fields if g.values and g is not f])
         context = F.filter(F.array_compact(own), lambda x: x.isNotNull())
-        ruled = best_rule(out.withColumn("_c", context), key, "_c", rules, f.name)
+        if ranked is None:
+            ruled = best_rule(out.withColumn("_c", context), key, "_c", rules, f.name)
+        else:
+            rule = first_held(packed(ranked, f.name), context)
+            ruled = out.withColumns({"_c": context, "rule_value": rule["v"], "rule_confidence": rule["c"]})
         value = choose_value(F.col(f"op_{f.name}"), F.col(f.name), nearest_value(f.name, list(f.values)), F.col("rule_value"), F.col("rule_confidence"), method=method)
         out = ruled.withColumn(f"fixed_{f.name}", value).drop("rule_value", "rule_confidence", "_c")
     return out.drop("_s", "_items", "repaired", "status", "script")
@@ -61,8 +72,6 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
 
 # --- records as lists of tokens, which may repeat
 
-#: Rules go into the plan as literals; a set of more is an error, not a cut: raise the support or mine fewer tokens.
-MOST_RULES = 5_000
 FALLBACKS = ("null", "mode", "error")
 
 
@@ -91,19 +100,25 @@ def token_items(df: DataFrame, tokens: str, types: list[TokenType], targets: lis
     return own.select(F.array_distinct(F.concat(mine, _context(F.col(tokens), F.col("_at"), types, near))).alias("items"))
 
 
-def packed_rules(rules: DataFrame, types: list[TokenType]) -> dict[str, Column]:
-    """Per token name a literal array of (a, v, c): antecedent, value and confidence, the surest rule first."""
+def surest_first(rules: DataFrame) -> list[Row] | None:
+    """The rules in the order in which they are tried, or None if there are too many for a plan."""
     order = [F.desc("confidence"), F.desc("support"), F.size("antecedent"), "consequent"]
     rows = rules.orderBy(*order).limit(MOST_RULES + 1).collect()
-    if len(rows) > MOST_RULES:
-        raise ValueError(f"more than {MOST_RULES} rules: raise the support or mine fewer tokens")
-    out = {}
-    for t in types:
-        own = [r for r in rows if r["token"] == t.name and (t.values is None or r["consequent"].split("=", 1)[1] in t.values)]
-        if own:
-            each = [F.struct(F.array(*map(F.lit, r["antecedent"])).alias("a"), F.lit(r["consequent"].split("=", 1)[1]).alias("v"), F.lit(float(r["confidence"])).alias("c")) for r in own]
-            out[t.name] = F.array(*each)
-    return out
+    return rows if len(rows) <= MOST_RULES else None
+
+
+def packed(rows: list[Row], name: str, values: tuple[str, ...] | None = None) -> Column | None:
+    """A literal array of (a, v, c), antecedent, value and confidence, of the rules for one token; None if it has none."""
+    own = [r for r in rows if r["token"] == name and (values is None or r["consequent"].split("=", 1)[1] in values)]
+    each = [F.struct(F.array(*map(F.lit, r["antecedent"])).alias("a"), F.lit(r["consequent"].split("=", 1)[1]).alias("v"), F.lit(float(r["confidence"])).alias("c")) for r in own]
+    return F.array(*each) if own else None
+
+
+def first_held(rules: Column | None, context: Column) -> Column:
+    """The first of packed rules whose antecedent the context holds."""
+    if rules is None:
+        return F.lit(None).cast("struct<a:array<string>,v:string,c:double>")
+    return F.get(F.filter(rules, lambda r: F.size(F.array_except(r["a"], context)) == 0), F.lit(0))
 
 
 def modes(df: DataFrame, tokens: str, types: list[TokenType]) -> dict[str, str]:
@@ -129,7 +144,10 @@ def mend_tokens(df: DataFrame, tokens: str, automaton: Automaton, types: list[To
     clean = train_on if train_on is not None else df.filter(encoded(tokens).rlike(f"^(?:{automaton.regex})\\z"))
     if rules is None and method != "edit" and closed:
         rules = fp_rules(token_items(clean, tokens, types, [t.name for t in closed], near))
-    packed = packed_rules(rules, types) if rules is not None and method != "edit" else {}
+    ranked = surest_first(rules) if rules is not None and method != "edit" else []
+    if ranked is None:
+        raise ValueError(f"more than {MOST_RULES} rules: raise the support or mine fewer tokens")
+    held = {t.name: packed(ranked, t.name, t.values) for t in types}
     common = modes(clean, tokens, types) if fallback == "mode" else {}
     out = mend_structure(df.withColumn("_enc", encoded(tokens)), "_enc", automaton, algorithm)
 
@@ -147,8 +165,7 @@ def mend_tokens(df: DataFrame, tokens: str, automaton: Automaton, types: list[To
                     new = F.lit(t.values[0])
                 else:
                     rest = F.lit(common[t.name]) if t.name in common else F.raise_error(F.lit(f"no value for {t.name}")).cast("string") if fallback == "error" else F.lit(None).cast("string")
-                    none = F.lit(None).cast("struct<a:array<string>,v:string,c:double>")
-                    rule = F.get(F.filter(packed[t.name], lambda r: F.size(F.array_except(r["a"], _context(steps, at, types, near))) == 0), F.lit(0)) if t.name in packed else none
+                    rule = first_held(held[t.name], _context(steps, at, types, near))
                     near_by = nearest_value(step["old"], list(t.values)) if t.values else F.struct(F.lit(None).cast("int").alias("d"), F.lit(None).cast("string").alias("v"))
                     new = choose_value(step["op"], step["old"], near_by, rule["v"], rule["c"], rest, method)
                 found = F.when((step["op"] != "N") & (step["sym"] == t.letter), new).otherwise(found)

@@ -93,3 +93,24 @@ def test_measures(spark):
     assert tuple(measures.precision_recall(df).first()) == (1.0, 1.0)
     model = spark.createDataFrame([(m, 45.0, 0.9 ** (m * 45)) for m in (0.01, 0.05, 0.1)], "mu double, length double, accuracy double")
     assert abs(measures.fit_accuracy_model(model).first()["p_a"] - 0.9) < 1e-9
+
+
+def test_shipment_strings_are_those_of_the_rules(spark, data):
+    from seqmend.sources import records
+
+    want, got = records.shipment_rules(spark, data).select("id", "s_o"), records.shipment_strings(spark, data)
+    assert got.count() == want.count() > 0 and got.exceptAll(want).isEmpty()
+
+
+def test_fields_by_packed_and_by_joined_rules(spark, monkeypatch):
+    """A set of rules too large for the plan is joined instead: the same values."""
+    from seqmend.plans import mend
+
+    fields = [mend.Field("N", "nation", ("CHINA", "FRANCE", "PERU")), mend.Field("R", "region", ("AMERICA", "ASIA", "EUROPE"))]
+    whole = [(k, n, r) for k, (n, r) in enumerate([("CHINA", "ASIA"), ("FRANCE", "EUROPE"), ("PERU", "AMERICA")] * 4)]
+    df = spark.createDataFrame([*whole, (90, "PERU", None), (91, "CHINA", "XX"), (92, None, "EUROPE"), (93, None, None), (94, "FRANC", "EUROPE")], "id long, nation string, region string")
+    by_plan = sorted(mend.mend_fields(df, "id", fields).select("id", "fixed_nation", "fixed_region", "cost").collect())
+    assert [tuple(r) for r in by_plan if r["id"] in (90, 91, 92)] == [(90, "PERU", "AMERICA", 1), (91, "CHINA", "ASIA", 1), (92, "FRANCE", "EUROPE", 1)]
+    assert [tuple(r) for r in by_plan if r["id"] == 94] == [(94, "FRANCE", "EUROPE", 1)]
+    monkeypatch.setattr(mend, "MOST_RULES", 0)
+    assert sorted(mend.mend_fields(df, "id", fields).select("id", "fixed_nation", "fixed_region", "cost").collect(), key=lambda r: r["id"]) == by_plan
