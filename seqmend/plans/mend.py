@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Row
@@ -61,17 +62,17 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
         own = F.array(*[F.concat(F.lit(f"{g.name}="), F.col(g.name)) for g in fields if g.values and g is not f])
         context = F.filter(F.array_compact(own), lambda x: x.isNotNull())
         if ranked is None:
-            ruled = best_rule(out.withColumn("_c", context), key, "_c", rules, f.name)
+            out = best_rule(out.withColumn("_c", context), key, "_c", rules, f.name).withColumn("_rule", F.struct(F.col("rule_value").alias("v"), F.col("rule_confidence").alias("c"))).drop("_c", "rule_value", "rule_confidence")
         else:
-            rule = first_held(packed(ranked, f.name), context)
-            ruled = out.withColumns({"_c": context, "rule_value": rule["v"], "rule_confidence": rule["c"]})
-        value = choose_value(F.col(f"op_{f.name}"), F.col(f.name), nearest_value(f.name, list(f.values)), F.col("rule_value"), F.col("rule_confidence"), method=method)
-        out = ruled.withColumn(f"fixed_{f.name}", value).drop("rule_value", "rule_confidence", "_c")
+            out = out.withColumn("_rule", first_held(packed(ranked, f.name), context))
+        value = choose_value(F.col(f"op_{f.name}"), F.col(f.name), nearest_value(f.name, list(f.values)), F.col("_rule.v"), F.col("_rule.c"), method=method)
+        out = out.withColumn(f"fixed_{f.name}", value).drop("_rule")
     return out.drop("_s", "_items", "repaired", "status", "script")
 
 
 # --- records as lists of tokens, which may repeat
 
+RULE = "struct<a:array<string>,v:string,c:double>"
 FALLBACKS = ("null", "mode", "error")
 
 
@@ -108,16 +109,17 @@ def surest_first(rules: DataFrame) -> list[Row] | None:
 
 
 def packed(rows: list[Row], name: str, values: tuple[str, ...] | None = None) -> Column | None:
-    """A literal array of (a, v, c), antecedent, value and confidence, of the rules for one token; None if it has none."""
-    own = [r for r in rows if r["token"] == name and (values is None or r["consequent"].split("=", 1)[1] in values)]
-    each = [F.struct(F.array(*map(F.lit, r["antecedent"])).alias("a"), F.lit(r["consequent"].split("=", 1)[1]).alias("v"), F.lit(float(r["confidence"])).alias("c")) for r in own]
-    return F.array(*each) if own else None
+    """The rules for one token as one literal array of (a, v, c), antecedent, value and confidence; None if it has none."""
+    parts = [{"a": r["antecedent"], "v": r["consequent"].split("=", 1)[1], "c": float(r["confidence"])} for r in rows if r["token"] == name]
+    own = [x for x in parts if values is None or x["v"] in values]
+    # one string that Spark folds: a node for each rule would be analysed again with every column added
+    return F.from_json(F.lit(json.dumps(own)), f"array<{RULE}>") if own else None
 
 
 def first_held(rules: Column | None, context: Column) -> Column:
     """The first of packed rules whose antecedent the context holds."""
     if rules is None:
-        return F.lit(None).cast("struct<a:array<string>,v:string,c:double>")
+        return F.lit(None).cast(RULE)
     return F.get(F.filter(rules, lambda r: F.size(F.array_except(r["a"], context)) == 0), F.lit(0))
 
 
