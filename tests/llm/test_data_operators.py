@@ -3,10 +3,12 @@
 import hashlib
 import random
 import re
+import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -228,9 +230,53 @@ def check_shards(rows, n=24):
     return [load[k] for k in range(n)]
 
 
-def test_sharding(spark, data, edge_docs, no_docs):
-    import zlib
+def plain_ring(docs, shards=24, nodes=128, cells=1 << 16, slack=0.0025):
+    """Shard of each (doc_id, text), cell by cell, walking the ring node by node."""
+    hashed = lambda data, seed=42: xxhash.xxh64(data, seed=seed).intdigest()
+    signed = lambda h: h - (1 << 64) if h >> 63 else h
+    ring = sorted((int.from_bytes(hashlib.sha256(f"{s}/{v}".encode()).digest()[:8], "big") / 2**64 * cells, s) for s in range(shards) for v in range(nodes))
+    size = lambda text: len((text or "").encode()) + 8
+    own = [(hashed((text or "").encode()) >> 1) % cells for _, text in docs]
+    weight = Counter()
+    for c, (_, text) in zip(own, docs):
+        weight[c] += size(text)
+    mean, end, parts = sum(weight.values()) / shards, cells, {}
+    for c in sorted(weight):
+        if weight[c] > mean / 2:
+            parts[c] = (end, 1 + int(64 * weight[c] / mean))
+            end += parts[c][1]
+    for k, (doc_id, _) in enumerate(docs):
+        if own[k] in parts:
+            first, n = parts[own[k]]
+            one = hashed((1).to_bytes(4, "little"))
+            own[k] = first + signed(one if doc_id is None else hashed(doc_id.to_bytes(8, "little", signed=True), one)) % n
+    weight = Counter()
+    for c, (_, text) in zip(own, docs):
+        weight[c] += size(text)
+    where = {c: float(c) if c < cells else c * 40503 % cells + 0.5 for c in weight}
+    load, room, found = [0] * shards, (1 + slack) * sum(weight.values()) / shards, {}
+    for c in sorted(weight, key=lambda c: (-weight[c], where[c], c)):
+        start = next((k for k, (at, _) in enumerate(ring) if at >= where[c]), 0)
+        free = (s for _, s in ring[start:] + ring[:start] if load[s] + weight[c] <= room)
+        found[c] = next(free, None)
+        if found[c] is None:
+            found[c] = load.index(min(load))
+        load[found[c]] += weight[c]
+    return [found[c] for c in own]
+
+
+def test_sharding_equals_a_walk_round_the_ring(spark, data, edge_docs):
+    """Shards of the given documents, of a table with one text in a third of its rows, and of the edge cases."""
+    docs = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{data}/documents.parquet").collect()]
+    assert {r["doc_id"]: r["shard"] for r in sharding.op8_ring_sharding(spark, data).collect()} == dict(zip([x for x, _ in docs], plain_ring(docs)))
+    many = [(k, "same text" if k % 3 == 0 else f"text {k}") for k in range(3_000)]
+    for rows in (many, [(r["doc_id"], r["text"]) for r in edge_docs.select("doc_id", "text").collect()]):
+        got = sharding.shard_by_ring(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+        want = Counter((doc_id, len((text or "").encode()) + 8, zlib.crc32((text or "").encode()), s) for (doc_id, text), s in zip(rows, plain_ring(rows)))
+        assert Counter((r["doc_id"], r["size"], r["text_crc32"], r["shard"]) for r in got) == want
+
 
+def test_sharding(spark, data, edge_docs, no_docs):
     docs = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{data}/documents.parquet").collect()}
     rows = sharding.op8_ring_sharding(spark, data).collect()
     check_shards(rows)
