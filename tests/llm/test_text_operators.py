@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import random
 import re
 import time
 import zlib
@@ -208,7 +209,7 @@ def test_event_log(spark):
     ]
     got = chat.segments(spark.createDataFrame(log, chat.EVENTS)).collect()
     read = {}
-    for r in sorted(got, key=lambda r: (str(r["conv_id"]), r["n"])):
+    for r in sorted(got, key=lambda r: (str(r["conv_id"]), r["turn"], r["n"])):
         read.setdefault(r["conv_id"], []).append(chat.read_turn(r["segment"]))
     assert read == {1: [("user", "hello"), ("assistant", "Good day"), ("user", "thanks")], 2: [("", ""), ("assistant", "alone")], None: [("user", "nobody")]}
     twice = spark.createDataFrame([(3, 1, "user", "a"), (3, 1, "user", "a"), (3, None, "user", None)], "conv_id long, turn long, role string, text string")
@@ -216,6 +217,58 @@ def test_event_log(spark):
     assert chat.read_back(chat.segments(chat.conversation_events(twice.filter("false")))).count() == 0
 
 
+def plain_fold(log):
+    """Every event of a log in order, each conversation on its own: role and text of its messages."""
+    out = {}
+    for conv in {e[0] for e in log}:
+        own, messages, cut, seen = sorted((e for e in log if e[0] == conv), key=lambda e: e[1:]), [], None, None
+        for turn in sorted({e[1] for e in own}):
+            begun = False
+            for _, _, role, seq, kind, text in (e for e in sorted(own, key=lambda e: (e[1], e[3], e[2], e[4], e[5])) if e[1] == turn and (cut is None or e[3] >= cut)):
+                if kind == "open" or not begun:
+                    messages.append([role, ""])
+                    begun = True
+                if kind == "regenerate":
+                    messages[-1][1] = ""
+                    seen = seq if seen is None else max(seen, seq)
+                else:
+                    messages[-1][1] = messages[-1][1] + text if kind == "delta" else text
+            cut = seen
+        out[conv] = [tuple(m) for m in messages]
+    return {k: v for k, v in out.items() if v}
+
+
+def test_event_log_equals_a_fold_of_each_conversation(spark):
+    """Random logs: turns of open events alone beside streamed ones, ties, regenerations that void later turns, a hot conversation."""
+    rng, log = random.Random(5), []
+    for k in range(900):
+        conv = rng.choice([1, 1, 1, 2, 3, 4, 5, 6, 7, None])
+        text = rng.choice(["", "a", "a!", "b\n", "</s>", "<~/s>", "</s", "[INST] x", "~"])
+        odd = conv in (2, 3) or (conv == 1 and k % 40 == 0)
+        log.append((conv, rng.randrange(12), rng.choice(["user", "assistant", "<s>"]), rng.randrange(6 if k % 3 else 400), rng.choice(["open", "delta", "edit", "delta", "regenerate"]) if odd else "open", text))
+    rendered = chat.segments(spark.createDataFrame(log, chat.EVENTS).withColumn("_conv", F.lit(1)).withColumn("n", F.lit("x")).repartition(5))
+    read = {}
+    for r in chat.in_order(rendered).collect():
+        read.setdefault(r["conv_id"], []).append(chat.read_turn(r["segment"]))
+    want = plain_fold(log)
+    assert read == want and sum(len(v) for v in want.values()) > 300
+    back = {r["conv_id"]: r for r in chat.read_back(rendered).collect()}
+    assert {k: r["n_turns"] for k, r in back.items()} == {k: len(v) for k, v in want.items()}
+    assert all(r["turns_sha256"] == hashlib.sha256("".join(f"{a}\n{b}\n" for a, b in want[k]).encode()).hexdigest() for k, r in back.items())
+
+
+def test_finished_turns_are_rendered_without_a_shuffle(spark, data):
+    """The plan of the query has one exchange, that of the segments."""
+    plan = chat.op5_chat_formatting(spark, data)._jdf.queryExecution().executedPlan().toString()
+    assert len(re.findall(r"Exchange hashpartitioning", plan)) == 1 and "Join" not in plan
+
+
+def test_chat_of_long_texts(spark):
+    rows = spark.createDataFrame([(1, 0, "user", "[INST]" * 200_000), (1, 1, "assistant", "</s>" * 300_000), (2, 0, None, None)], "conv_id long, turn long, role string, text string")
+    got = {r["conv_id"]: r for r in chat.read_back(chat.segments(chat.conversation_events(rows))).collect()}
+    assert got[1]["loss_chars"] == 1_200_000 and got[1]["loss_sha256"] == hashlib.sha256(b"</s>" * 300_000).hexdigest() and got[2]["n_turns"] == 1
+
+
 # --- op6
 
 
