@@ -58,7 +58,8 @@ def fair_queue(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: floa
     known, null_no = targets.filter("source is not null"), targets.filter("source is null").drop("source")
     rows = narrow.filter("source is not null").join(known, "source").unionByName(narrow.filter("source is null").crossJoin(null_no).select("source", *[c for c in narrow.columns if c != "source"], *null_no.columns))
     buckets = 4 * shuffle_partitions(spark)
-    rows = rows.withColumn("_bucket", F.shiftrightunsigned("_key", 33) % buckets)
+    # buckets are ranges of the key, so the queue's order is the key's, however many there are
+    rows = rows.withColumn("_bucket", F.shiftright((F.shiftright("_key", 40) + F.lit(1 << 23)) * F.lit(buckets), 24))
     sums = rows.groupBy("source_no", "_bucket").agg(F.sum("size").alias("_sum"))
     earlier = Window.partitionBy("source_no").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
     starts = sums.select("source_no", "_bucket", F.coalesce(F.sum("_sum").over(earlier), F.lit(0)).alias("_start"))

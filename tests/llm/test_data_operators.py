@@ -207,6 +207,18 @@ def test_mixing_equals_a_queue_served_in_order(spark, data):
     assert abs(left) < 1e-3 and {r["doc_id"]: r["taken"] for r in rows} == {r["doc_id"]: taken[r["doc_id"]] for r in rows}
 
 
+def test_mixing_does_not_depend_on_the_number_of_partitions(spark, data):
+    docs = spark.read.parquet(f"{data}/documents.parquet")
+    was, seen = spark.conf.get("spark.sql.shuffle.partitions"), []
+    try:
+        for n in (was, "3", "37"):
+            spark.conf.set("spark.sql.shuffle.partitions", n)
+            seen.append({r["doc_id"]: (r["taken"], r["before"]) for r in mixing.mix(docs).collect()})
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", was)
+    assert seen[0] == seen[1] == seen[2]
+
+
 def test_served_takes_any_column_names(spark):
     names = ["_id", "_th", "_times", "_time", "id", "th", "src", "time", "row", "nth", "size", "level", "weight"]
     df = spark.createDataFrame([(1, "a b c", "x", 1), (2, None, None, 2), (3, "d e", "y", 3)], "doc_id long, text string, source string, n int").select("*", *[F.col("n").alias(x) for x in names])
@@ -436,3 +448,62 @@ def test_pipeline(spark, data, no_docs):
         fill[r["sequence_id"]] += r["length"]
     assert rows and max(fill.values()) <= 1_024 and sum(fill.values()) > 0.95 * 1_024 * len(fill)
     assert {r["doc_id"] for r in rows} <= {r["doc_id"] for r in at.collect()}
+
+
+def plain_mix(docs, key):
+    """Copies of whole (doc_id, text, source) documents, each source's queue served until its virtual time reaches the level."""
+    size = {d: len(re.findall(mixing.WORD, text or "")) for d, text, _ in docs}
+    of = {d: s for d, _, s in docs}
+    total = Counter()
+    for d, n in size.items():
+        total[of[d]] += n
+    target = plain_targets(total)
+    order = sorted(total, key=lambda s: (s is None, s or ""))
+    copies = Counter()
+    for k, s in enumerate(order):
+        weight, at = (3, 1, 2)[k % 3], 0
+        for lap in range(2):
+            for d in sorted((d for d in size if of[d] == s), key=lambda d: (key[d], d)):
+                copies[d] += (at + size[d] / 2) / weight <= target[s] / weight + 1e-9 if size[d] else lap == 0
+                at += size[d]
+    return copies
+
+
+def test_pipeline_equals_plain_stages(spark, data, tmp_path):
+    """All rows of run() against its four stages written plainly, on the table and planted near copies, toxic and empty texts."""
+    from test_text_operators import naive_best_fit, plain_toxicity
+
+    from seqmend.llm import packing, toxicity
+
+    given = spark.read.parquet(f"{data}/documents.parquet")
+    source = [r["source"] for r in given.select("source").distinct().orderBy("source").collect()] + [None]
+    planted = [(10**6 + k, text, source[k % len(source)]) for k, text in near_copies(3, 12)]
+    planted += [(2 * 10**6 + k, f"you idiot number {k}, a pathetic moron and a loser", source[0]) for k in range(4)]
+    planted += [(3 * 10**6, "", source[0]), (3 * 10**6 + 1, None, None), (3 * 10**6 + 2, " \n ", source[-1]), (3 * 10**6 + 3, "long " * 5_000 + "end", source[0])]
+    more = spark.createDataFrame(planted, "doc_id long, text string, source string").select(*[F.col(c).cast(t) if c in ("doc_id", "text", "source") else F.lit(None).cast(t).alias(c) for c, t in given.dtypes])
+    given.union(more).coalesce(3).write.parquet(f"{tmp_path}/documents.parquet")
+    labels = spark.read.parquet(f"{data}/labels.parquet")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    lexicon = toxicity.fit(docs, labels)
+    rows = [(r["doc_id"], r["text"], r["source"]) for r in docs.collect()]
+    clean = [r for r in rows if plain_toxicity(r[1], lexicon) < toxicity.THRESHOLD]
+    groups = plain_components([r[:2] for r in clean], 80)
+    single = [r for r in clean if groups[r[0]][1] == r[0]]
+    key = {r["doc_id"]: r["k"] for r in docs.select("doc_id", F.xxhash64(F.lit(0), "doc_id").alias("k")).collect()}
+    copies = plain_mix(single, key)
+    assert len(rows) - len(clean) >= 4 and len(single) < len(clean) and set(copies.values()) == {0, 1, 2}
+
+    encoder = packing.Encoder(packing.tokenizer_file(), packing.tokenizer_file(packing.RANKS))
+    want = Counter()
+    for doc_id, text, _ in single:
+        ids = encoder.tokenizer.encode(text or "", add_special_tokens=False).ids
+        for k, (start, length) in enumerate(packing.cut(len(ids) + 1, 1_024)):
+            want[doc_id, k, start, length] += copies[doc_id]
+    got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert Counter((r["doc_id"], r["piece"], r["start"], r["length"]) for r in got) == +want
+    fill = Counter()
+    for r in got:
+        fill[r["sequence_id"]] += r["length"]
+    lengths = [length for (_, _, _, length), n in want.items() for _ in range(n)]
+    assert sorted(1_024 - n for n in fill.values()) == naive_best_fit(lengths, 1_024)
