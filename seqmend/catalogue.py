@@ -169,6 +169,16 @@ def explain_example(s, d):
     return explain_matrix(s, "bba", compile_pattern("b(ab)*"))
 
 
+@query("sql_matrix", f"SELECT 'bba' AS text, i, edge, cost FROM ({SQL['explain_example']})")
+def sql_matrix(s, d):
+    """The costs of a column of texts in SQL, by a table function beside each row."""
+    from .functions.automaton import compile_pattern
+    from .functions.sql import register
+
+    register(s, {"example": compile_pattern("b(ab)*")})
+    return s.sql("SELECT t.text, m.* FROM VALUES ('bba'), (NULL) AS t(text), LATERAL pattern_matrix_example(t.text) AS m")
+
+
 @query("automaton_edges")
 def automaton_edges(s, d):
     out = None
@@ -462,6 +472,14 @@ def length_groups(s, d):
     return CARRIERS["shipment_rule"][0](s, d).groupBy(length_group("s_o").alias("length")).agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("audit_order_date", f"SELECT id, s_o AS before, CASE WHEN ok THEN s_e END AS after, CASE WHEN NOT ok THEN 'lost' WHEN s_e = s_o THEN 'same' ELSE 'changed' END AS state FROM (SELECT *, regexp_full_match(s_e, {O.quoted(R.automaton('order_date').regex)}) AS ok FROM ({dirty_sql('order_date')}))")
+def audit_order_date(s, d):
+    """Dates beside their damaged forms, of which those that break the pattern are held back."""
+    rows = dirty(s, d, "order_date")
+    held = rows.filter(conforms("s_e", R.automaton("order_date"))).select("id", F.col("s_e").alias("s_o"))
+    return measures.audit(rows, held, "id", "s_o")
+
+
 @query("token_lag_lead", "SELECT event_id, lag(event_type) OVER w AS before, lead(event_type) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def token_lag_lead(s, d):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
@@ -542,6 +560,16 @@ def stream_dedup(s, d):
     return _streamed(s, d, plan, "dedup")
 
 
+@query("stream_followed", "SELECT a.event_id, b.event_id AS later_event_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 DAY WHERE a.event_type = 'error' AND b.event_type = 'purchase'")
+def stream_followed(s, d):
+    """Errors, and the purchases of the same user within a day."""
+    from .streaming.repair import followed
+
+    only = lambda events, x: events.filter(F.col("event_type") == x).select("event_id", "user_id", "ts")
+    plan = lambda events: followed(only(events, "error"), only(events, "purchase"), "user_id", "ts", "1 hour", "1 day").select("event_id", "later_event_id")
+    return _streamed(s, d, plan, "followed")
+
+
 @query("stream_repair", f"SELECT id, cost, cost AS edits, true AS conforms FROM ({O.distances('SELECT event_id AS id, replace(props, chr(34), chr(39)) AS s_e FROM events', R.automaton('props'))})")
 def stream_repair(s, d):
     from .streaming.repair import repair_stream

@@ -10,18 +10,30 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.kernels import BatchRepair
+from ..operators.structural import MATRIX, matrix_rows
 from .automaton import INFINITE, Automaton
 
 
 def register(spark: SparkSession, patterns: dict[str, Automaton]) -> None:
-    """For each name: pattern_distance_<name>(s), pattern_repair_<name>(s) and pattern_conforms_<name>(s)."""
+    """For each name: pattern_distance_<name>(s), pattern_repair_<name>(s), pattern_conforms_<name>(s) and the table function pattern_matrix_<name>(s)."""
     for name, automaton in patterns.items():
         spark.udf.register(f"pattern_distance_{name}", _distance(automaton))
         spark.udf.register(f"pattern_repair_{name}", _repair(automaton))
+        spark.udtf.register(f"pattern_matrix_{name}", _matrix(automaton))
         regex = f"^(?:{automaton.regex})\\z".replace("\\", "\\\\").replace("'", "\\'")
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION pattern_conforms_{name}(s STRING) RETURNS BOOLEAN RETURN s RLIKE '{regex}'")
 
 
+def _matrix(automaton: Automaton):
+    @F.udtf(returnType=MATRIX)
+    class Matrix:
+        def eval(self, text: str):
+            if text is not None:
+                yield from matrix_rows(text, automaton)
+
+    return Matrix
+
+
 def _distance(automaton: Automaton):
     @F.pandas_udf("int")
     def distance(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:

@@ -177,8 +177,14 @@ def cell_report(df: DataFrame, col: str, automaton: Automaton) -> DataFrame:
     return df.agg(F.sum(n.cast("long") * len(automaton.edges)).alias("cells"), F.sum(own.cast("long")).alias("skipped"), F.count(col).alias("strings"))
 
 
-def explain_matrix(spark: SparkSession, text, automaton: Automaton, pruned: bool = False) -> DataFrame:
+MATRIX = "i int, edge int, cost int"
+
+
+def matrix_rows(text, automaton: Automaton, pruned: bool = False) -> list[tuple[int, int, int | None]]:
     """(i, edge, cost) of one string; edge -1 is the virtual start, a pruned cell has no cost."""
-    rows = [(i, k - 1, None if c >= INFINITE else c) for i, row in enumerate(edge_costs(text, automaton, pruned)) for k, c in enumerate(row)]
-    return spark.createDataFrame(rows, "i int, edge int, cost int")
+    return [(i, k - 1, None if c >= INFINITE else c) for i, row in enumerate(edge_costs(text, automaton, pruned)) for k, c in enumerate(row)]
+
+
+def explain_matrix(spark: SparkSession, text, automaton: Automaton, pruned: bool = False) -> DataFrame:
+    return spark.createDataFrame(matrix_rows(text, automaton, pruned), MATRIX)
 

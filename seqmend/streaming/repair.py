@@ -31,6 +31,17 @@ def deduplicated(events: DataFrame, time: str, late: str, keys: list[str]) -> Da
     return _marked(events, time, late).dropDuplicatesWithinWatermark(keys)
 
 
+def followed(events: DataFrame, others: DataFrame, key: str, time: str, late: str, within: str) -> DataFrame:
+    """Each event beside the others of its key that come at its time or up to ``within`` after it, their columns as later_<c>.
+
+    Both watermarks and the interval bound the state: an event is forgotten once nothing can follow it.
+    """
+    first = _marked(events, time, late)
+    after = _marked(others, time, late).select(*[F.col(c).alias(f"later_{c}") for c in others.columns])
+    since = F.col(f"later_{time}").between(F.col(time), F.col(time) + F.expr(f"INTERVAL {within}"))
+    return first.join(after, (F.col(key) == F.col(f"later_{key}")) & since)
+
+
 def next_row(row: list[int], letter: str, automaton: Automaton) -> list[int]:
     """The cost row after one more item: all that the distance of a growing string needs to remember."""
     out = [row[0] + 1]

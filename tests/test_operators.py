@@ -114,3 +114,10 @@ def test_fields_by_packed_and_by_joined_rules(spark, monkeypatch):
     assert [tuple(r) for r in by_plan if r["id"] == 94] == [(94, "FRANCE", "EUROPE", 1)]
     monkeypatch.setattr(mend, "MOST_RULES", 0)
     assert sorted(mend.mend_fields(df, "id", fields).select("id", "fixed_nation", "fixed_region", "cost").collect(), key=lambda r: r["id"]) == by_plan
+
+
+def test_audit(spark):
+    before = spark.createDataFrame([(1, "a", 0), (2, "b", 0), (3, None, 0), (4, "d", 0), (5, None, 0)], "id int, s string, after int")
+    after = spark.createDataFrame([(1, "a"), (2, "x"), (3, None), (5, "e"), (6, None)], "id int, s string")
+    got = {r["id"]: r["state"] for r in measures.audit(before, after, "id", "s").collect()}
+    assert got == {1: "same", 2: "changed", 3: "same", 4: "lost", 5: "changed", 6: "new"}
