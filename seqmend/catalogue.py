@@ -276,6 +276,12 @@ def discretize_price(s, d):
     return R.table(s, d, "part").groupBy(values.discretize("p_retailprice", [1200.0, 1500.0]).alias("bin")).agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("discretize_quantity", "SELECT 'b' || CASE WHEN l_quantity >= 40 THEN 4 WHEN l_quantity >= 30 THEN 3 WHEN l_quantity >= 20 THEN 2 WHEN l_quantity >= 10 THEN 1 ELSE 0 END AS bin, count(*) AS n FROM lineitem GROUP BY 1")
+def discretize_quantity(s, d):
+    bounds = values.equal_width(0.0, 50.0, 5)
+    return R.table(s, d, "lineitem").groupBy(values.discretize("l_quantity", bounds).alias("bin")).agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("rule_measures_geo", f"{GEO_RULES} SELECT nation, region, round(count(*) / any_value(t), 6) AS support, round(count(*) / any_value(m), 6) AS confidence FROM g JOIN n USING (nation), t GROUP BY nation, region")
 def rule_measures_geo(s, d):
     return rules.rule_measures(_geo(s, d), "nation", "region").select("nation", "region", F.round("support", 6).alias("support"), F.round("confidence", 6).alias("confidence"))

@@ -62,12 +62,6 @@ def linearity(points: DataFrame, x: str, y: str) -> DataFrame:
     return points.agg(F.regr_slope(y, x).alias("slope"), F.regr_r2(y, x).alias("r2"))
 
 
-def compare_algorithms(df: DataFrame) -> DataFrame:
-    """For rows with s_o, s_e, exact and pruned repairs (r_exact, c_exact, r_pruned, c_pruned): both qualities side by side."""
-    one = lambda k: (df.filter(damaged()).withColumn("s_r", F.col(f"r_{k}")).agg(F.avg(F.when(F.col("s_r") == F.col("s_o"), 1.0).otherwise(0.0)).alias(f"accuracy_{k}"), F.avg(improve_rate()).alias(f"improve_{k}"), F.avg(f"c_{k}").alias(f"cost_{k}")))
-    return one("exact").crossJoin(one("pruned"))
-
-
 def audit(before: DataFrame, after: DataFrame, key: str, col: str) -> DataFrame:
     """What became of each row, keys unique on both sides: same, changed, lost or new. A null text is a text of its own."""
     old = before.select(key, F.col(col).alias("before"), F.lit(True).alias("_old"))

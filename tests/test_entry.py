@@ -5,7 +5,7 @@ import __spark_entry__ as entry_file
 from seqmend import catalogue
 from seqmend.plans import experiments as X
 
-NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "lex_route", "mend_route", "value_ablation", "value_ablation_card", "explain_example", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance", "stream_windows", "stream_dedup", "stream_followed", "audit_order_date", "sql_matrix"]
+NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "lex_route", "mend_route", "value_ablation", "value_ablation_card", "explain_example", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance", "stream_windows", "stream_dedup", "stream_followed", "audit_order_date", "discretize_quantity", "sql_matrix"]
 
 
 @pytest.fixture(scope="module")

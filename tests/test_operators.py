@@ -121,3 +121,19 @@ def test_audit(spark):
     after = spark.createDataFrame([(1, "a"), (2, "x"), (3, None), (5, "e"), (6, None)], "id int, s string")
     got = {r["id"]: r["state"] for r in measures.audit(before, after, "id", "s").collect()}
     assert got == {1: "same", 2: "changed", 3: "same", 4: "lost", 5: "changed", 6: "new"}
+
+
+def test_quantile_bounds_give_even_bins(spark):
+    df = spark.range(1_000).select((F.col("id") * 37 % 1_000).cast("double").alias("x"))
+    bounds = values.quantiles(df, "x", 4)
+    sizes = {r["b"]: r["count"] for r in df.groupBy(values.discretize("x", bounds).alias("b")).count().collect()}
+    assert set(sizes) == {"b0", "b1", "b2", "b3"} and all(abs(n - 250) <= 5 for n in sizes.values())
+    assert spark.range(1).select(values.discretize(F.lit(None).cast("double"), bounds).alias("b")).first()["b"] is None
+
+
+def test_value_targets_are_the_inserted_and_replaced_items(spark):
+    a = compile_pattern("a(bc)*d")
+    df = spark.createDataFrame([(1, "abcd"), (2, "abd"), (3, "axcd"), (4, "abcdd"), (5, None)], "id int, s string")
+    rows = values.value_targets(mend_structure(df, "s", a), "id").collect()
+    assert sorted((r["id"], r["op"]) for r in rows if r["id"] != 2) == [(3, "S")] and {r["id"] for r in rows} <= {2, 3}
+    assert [r["old"] for r in rows if r["id"] == 3] == ["x"]
