@@ -109,3 +109,17 @@ def test_very_long_strings_native(spark):
     df = spark.createDataFrame([(0, "a" + "bc" * 20_000 + "d"), (1, "z" * 40_000), (2, "cb" * 10_000)], "id int, s string")
     rows = df.select("id", pattern_distance("s", a).alias("x"), pattern_distance("s", a, kernel="native").alias("y")).collect()
     assert all(r["x"] == r["y"] for r in rows) and {r["id"]: r["x"] for r in rows}[0] == 0
+
+
+@pytest.mark.parametrize("pattern", PATTERNS + ["((ab)*(cd)*)*e?", "(a(b(c)*)*)*d", "((ij)*kl)*m*(nop)*"])
+def test_one_pass_of_insertions_is_enough(pattern):
+    from seqmend.operators.kernels import insertion_order
+
+    a = compile_pattern(pattern)
+    moves = insertion_order({s: tuple(ps) for s, ps in enumerate(a.preds) if ps}, a.states)
+    for p in range(a.states):
+        cost = [0 if s == p else INFINITE for s in range(a.states)]
+        for x, y in moves:
+            cost[y] = min(cost[y], cost[x] + 1)
+        assert cost == a.gap[p]
+    assert len(set(moves)) <= len(a.edges)

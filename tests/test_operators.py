@@ -137,3 +137,31 @@ def test_value_targets_are_the_inserted_and_replaced_items(spark):
     rows = values.value_targets(mend_structure(df, "s", a), "id").collect()
     assert sorted((r["id"], r["op"]) for r in rows if r["id"] != 2) == [(3, "S")] and {r["id"] for r in rows} <= {2, 3}
     assert [r["old"] for r in rows if r["id"] == 3] == ["x"]
+
+
+def test_words_and_damage_of_a_batch(spark):
+    """Words damaged in the pass that makes them are those that corrupt damages, and each is of its pattern."""
+    from seqmend.sources import records
+    from seqmend.sources.damage import M, corrupt, sample_language
+
+    ids = spark.createDataFrame([(k,) for k in [0, 1, M - 1, M, M + 5, -7, 1 << 40, *range(50, 250)]], "id long")
+    for name, mu, types, alphabet in (("synthetic_1", 0.05, "LRD", "abcxyz"), ("synthetic_3", 0.5, "R", "q"), ("catalogue", 1.0, "LRD", "K:NYTß"), ("synthetic_4", 1.0, "L", "ab")):
+        a = records.automaton(name)
+        made = sample_language(ids, "id", a, 30, damage=(mu, types, alphabet, 1))
+        want = corrupt(made.select("id", "s_o"), "id", "s_o", mu, types, alphabet, 1)
+        got = {r["id"]: (r["s_o"], r["s_e"]) for r in made.collect()}
+        assert got == {r["id"]: (r["s_o"], r["s_e"]) for r in want.collect()} and len(got) == 207
+        assert got == {r["id"]: (r["s_o"], r["s_e"]) for r in sample_language(ids.repartition(5), "id", a, 30, damage=(mu, types, alphabet, 1)).collect()}
+        assert all(a.matches(x) for x, _ in got.values())
+
+
+def test_repaired_strings_without_scripts(spark):
+    from seqmend.functions.automaton import compile_pattern
+    from seqmend.operators.structural import mend_structure
+
+    df = spark.createDataFrame([(0, "ab"), (1, ""), (2, None), (3, "aßb\U0001f600"), (4, "zzzz"), (5, "b")], "id int, s string")
+    for pattern in ("(ab)*", "a(b|c)*ß?d", "a.b"):
+        a = compile_pattern(pattern)
+        for cost in (None, 1):
+            plain, full = [mend_structure(df, "s", a, max_cost=cost, script=x).select("id", "repaired", "cost", "status") for x in (False, True)]
+            assert sorted(plain.collect(), key=str) == sorted(full.collect(), key=str)
