@@ -72,7 +72,7 @@ def mend_fields(df: DataFrame, key: str, fields: list[Field], rules: DataFrame |
 
 # --- records as lists of tokens, which may repeat
 
-RULE = "struct<a:array<string>,v:string,c:double>"
+RULE = "struct<r:int,a:array<string>,v:string,c:double>"
 FALLBACKS = ("null", "mode", "error")
 
 
@@ -109,18 +109,30 @@ def surest_first(rules: DataFrame) -> list[Row] | None:
 
 
 def packed(rows: list[Row], name: str, values: tuple[str, ...] | None = None) -> Column | None:
-    """The rules for one token as one literal array of (a, v, c), antecedent, value and confidence; None if it has none."""
+    """The rules for one token as one literal map from the first item of an antecedent ("" if it has none) to (r, a, v, c): rank, antecedent, value and confidence; None if it has none."""
     parts = [{"a": r["antecedent"], "v": r["consequent"].split("=", 1)[1], "c": float(r["confidence"])} for r in rows if r["token"] == name]
-    own = [x for x in parts if values is None or x["v"] in values]
+    own: dict[str, list] = {}
+    for rank, x in enumerate(x for x in parts if values is None or x["v"] in values):
+        own.setdefault(x["a"][0] if x["a"] else "", []).append({"r": rank, **x})
     # one string that Spark folds: a node for each rule would be analysed again with every column added
-    return F.from_json(F.lit(json.dumps(own)), f"array<{RULE}>") if own else None
+    return F.from_json(F.lit(json.dumps(own)), f"map<string,array<{RULE}>>") if own else None
+
+
+def bound(value: Column, use) -> Column:
+    """use(value), with value worked out one time however often it is named there."""
+    return F.transform(F.array(value), use)[0]
 
 
 def first_held(rules: Column | None, context: Column) -> Column:
-    """The first of packed rules whose antecedent the context holds."""
+    """The first of packed rules whose antecedent the context holds: only rules that begin with one of its items are looked at."""
     if rules is None:
         return F.lit(None).cast(RULE)
-    return F.get(F.filter(rules, lambda r: F.size(F.array_except(r["a"], context)) == 0), F.lit(0))
+
+    def held(items: Column) -> Column:
+        met = F.flatten(F.array_compact(F.transform(F.array_distinct(F.concat(F.array(F.lit("")), items)), lambda i: F.try_element_at(rules, i))))
+        return F.array_min(F.filter(met, lambda r: F.size(F.array_except(r["a"], items)) == 0))
+
+    return bound(context, held)
 
 
 def modes(df: DataFrame, tokens: str, types: list[TokenType]) -> dict[str, str]:
@@ -159,6 +171,9 @@ def mend_tokens(df: DataFrame, tokens: str, automaton: Automaton, types: list[To
 
     steps = F.transform(F.filter("script", lambda e: e["op"] != "D"), given)
 
+    def chosen(step: Column, rest: Column):
+        return lambda x: choose_value(step["op"], step["old"], x["near"], x["rule"]["v"], x["rule"]["c"], rest, method)
+
     def filled(steps: Column) -> Column:
         def value(step: Column, at: Column) -> Column:
             found = step["text"]
@@ -169,7 +184,7 @@ def mend_tokens(df: DataFrame, tokens: str, automaton: Automaton, types: list[To
                     rest = F.lit(common[t.name]) if t.name in common else F.raise_error(F.lit(f"no value for {t.name}")).cast("string") if fallback == "error" else F.lit(None).cast("string")
                     rule = first_held(held[t.name], _context(steps, at, types, near))
                     near_by = nearest_value(step["old"], list(t.values)) if t.values else F.struct(F.lit(None).cast("int").alias("d"), F.lit(None).cast("string").alias("v"))
-                    new = choose_value(step["op"], step["old"], near_by, rule["v"], rule["c"], rest, method)
+                    new = bound(F.struct(near_by.alias("near"), rule.alias("rule")), chosen(step, rest))
                 found = F.when((step["op"] != "N") & (step["sym"] == t.letter), new).otherwise(found)
             return F.struct(step["sym"].alias("sym"), found.alias("text"))
 

@@ -44,3 +44,18 @@ def test_methods_and_fallbacks(rules_log):
         mended(rules_log, method="edit", fallback="error")
     with pytest.raises(ValueError):
         mend_tokens(rules_log, "toks", RULE, TYPES, fallback="guess")
+
+
+def test_rules_are_found_by_their_first_item_and_the_context_is_worked_out_once(spark):
+    from pyspark.sql import Row
+
+    from seqmend.plans.mend import first_held, packed
+
+    rule = lambda a, v, c: Row(antecedent=a, consequent=f"t={v}", token="t", support=0.1, confidence=c)
+    held = packed([rule(["a=1", "b=2"], "both", 0.9), rule(["b=2"], "b", 0.8), rule(["a=1"], "a", 0.7), rule([], "any", 0.5)], "t")
+    df = spark.createDataFrame([(0, ["b=2", "a=1"]), (1, ["b=2"]), (2, ["a=1", "z=0"]), (3, []), (4, ["z=0"])], "id int, items array<string>")
+    out = df.select("id", first_held(held, F.array_distinct("items"))["v"].alias("v"))
+    assert {r["id"]: r["v"] for r in out.collect()} == {0: "both", 1: "b", 2: "a", 3: "any", 4: "any"}
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert "array_except(" in plan and all("items" not in part[:80] for part in plan.split("array_except(")[1:])
+    assert packed([], "t") is None and df.select(first_held(None, F.col("items"))["v"].alias("v")).distinct().collect() == [(None,)]
