@@ -5,7 +5,7 @@ import __spark_entry__ as entry_file
 from seqmend import catalogue
 from seqmend.plans import experiments as X
 
-NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "lex_route", "mend_route", "value_ablation", "value_ablation_card", "explain_example", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance", "stream_windows", "stream_dedup", "stream_followed", "audit_order_date", "discretize_quantity", "sql_matrix", "dependency_list"]
+NAMES = ["distance_customer_name", "repair_role_string", "distance_session_native", "corrupt_url", "corrupt_values_region", "nearest_corrupt_value", "conforms_url", "script_replay", "pruned_cells", "dependency_accuracy", "nearest_region", "nearest_part_name_join", "fp_rules_geo", "mend_geo", "lex_route", "mend_route", "value_ablation", "value_ablation_card", "explain_example", "event_windows_session", "asof_rules", "sql_surface", "stream_repair", "stream_state_distance", "stream_windows", "stream_dedup", "stream_followed", "audit_order_date", "discretize_quantity", "sql_matrix", "dependency_list", "gamma_values"]
 
 
 @pytest.fixture(scope="module")
@@ -77,7 +77,7 @@ def test_nearest_value_join_has_no_limit(spark):
     assert rows(got.collect()) == rows(df.select("id", nearest_value("t", names).alias("b")).select("id", "b.v", "b.d").collect())
 
 
-@pytest.mark.parametrize("name", ["dependency_list"])
+@pytest.mark.parametrize("name", ["dependency_list", "gamma_values"])
 def test_query_reads_a_given_table(spark, data, name):
     """Spark itself reads the table: none of these made its data up."""
     files = catalogue.queries()[name](spark, data).inputFiles()
