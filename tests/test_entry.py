@@ -77,7 +77,7 @@ def test_nearest_value_join_has_no_limit(spark):
     assert rows(got.collect()) == rows(df.select("id", nearest_value("t", names).alias("b")).select("id", "b.v", "b.d").collect())
 
 
-@pytest.mark.parametrize("name", ["dependency_list", "explain_example", "gamma_values"])
+@pytest.mark.parametrize("name", ["dependency_list", "explain_example", "gamma_values", "sql_matrix"])
 def test_query_reads_a_given_table(spark, data, name):
     """Spark itself reads the table: none of these made its data up."""
     files = catalogue.queries()[name](spark, data).inputFiles()
